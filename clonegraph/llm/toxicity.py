@@ -5,7 +5,7 @@ toxic against clean documents under Dirichlet priors that are proportional to th
 makes the mean score negative. A linear scan of each text finds every maximal scoring segment
 (each one a passage that no extension or cut improves); a segment's extreme-value p follows from
 its score, the text's length and the root of the score distribution on clean documents. A logistic
-curve over the strongest segment, the number of significant ones and their sum gives the score.
+curve over the strongest segment and the sum of the significant ones gives the score.
 
 Only labelled documents of the fitting folds are learnt from, at most ``TRAIN`` of each class
 (least hash of the id first). Labels, language, source and id are no inputs of a score.
@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from . import kernels
 from .runtime import as_text, chunks, with_field
 
-TRAIN, LEAST, Z, DRIFT = 20000, 3, 2.5, 0.05
+TRAIN, LEAST, Z, DRIFT = 20000, 3, 3.0, 0.05
 CUT = 0.3
 LAMBDA_K, SIGNIFICANT = 0.1, 0.05
 GAPS = kernels.SPACE.copy()
@@ -109,8 +109,8 @@ class Model:
         return [(s, e, x, float(-np.expm1(-LAMBDA_K * n * np.exp(-self.root * x)))) for s, e, x in maximal_segments(scores - DRIFT)]
 
     def features(self, texts: pa.Array) -> np.ndarray:
-        """Per text: extreme-value score of the best segment, number of significant segments, their sum."""
-        out = np.zeros((len(texts), 3))
+        """Per text: extreme-value score of the best segment, sum of the significant segments."""
+        out = np.zeros((len(texts), 2))
         if not self.ready:
             return out
         for lo, _, buf, offs in chunks(texts):
@@ -122,7 +122,7 @@ class Model:
                 best = max(x for _, _, x, _ in found)
                 strong = [x for _, _, x, p in found if p < SIGNIFICANT]
                 n = woff[r + 1] - woff[r]
-                out[lo + r] = max(0.0, self.root * best - np.log(LAMBDA_K * n)) / 4, np.log1p(len(strong)), np.log1p(sum(strong))
+                out[lo + r] = max(0.0, self.root * best - np.log(LAMBDA_K * n)) / 4, np.log1p(sum(strong))
         return out
 
     def calibrate(self, x: np.ndarray, y: np.ndarray) -> None:
@@ -192,10 +192,10 @@ def fit(docs: DataFrame, labels: DataFrame, train: int = TRAIN) -> Model:
     def features(batches):
         for b in batches:
             x = model.features(b.column(0))
-            yield pa.RecordBatch.from_arrays([*(pa.array(x[:, i]) for i in range(3)), b.column(1)], names=["a", "b", "c", "y"])
+            yield pa.RecordBatch.from_arrays([*(pa.array(x[:, i]) for i in range(2)), b.column(1)], names=["a", "b", "y"])
 
-    got = rows.mapInArrow(features, "a double, b double, c double, y int").toArrow().to_pandas()
-    model.calibrate(got[["a", "b", "c"]].to_numpy(), got["y"].to_numpy())
+    got = rows.mapInArrow(features, "a double, b double, y int").toArrow().to_pandas()
+    model.calibrate(got[["a", "b"]].to_numpy(), got["y"].to_numpy())
     return model
 
 
