@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, maxscore, minhash, mixing, secrets, token_files, toxicity, url_filter
+from . import bpe, jaccard_join, maxscore, minhash, mixing, secrets, token_files, toxicity, url_filter
 
 TOKEN_FILE, TOKEN_RANKS = "byte_bpe_50k.json", "byte_bpe_multi_50k.tiktoken"
 
@@ -47,6 +47,10 @@ def op6_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.digest(table(spark, sf_dir, "documents"))
 
 
+def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.linked(table(spark, sf_dir, "documents"))
+
+
 def op8_bpe(spark: SparkSession, sf_dir: str, path: str | None = None) -> DataFrame:
     return bpe.digest(table(spark, sf_dir, "documents"), encoder(path))
 
@@ -60,14 +64,28 @@ def op10_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_secret_scan, op3_source_mix, op4_token_files, op5_url_filter, op6_fingerprints, op8_bpe, op9_toxicity, op10_exact_top_k)
+    f.__name__: f for f in (op1_secret_scan, op3_source_mix, op4_token_files, op5_url_filter, op6_fingerprints, op7_jaccard_join, op8_bpe, op9_toxicity, op10_exact_top_k)
 }
 
+#: Documents' distinct five-word shingles, links and components; {docs} names the table.
+JACCARD_SQL = """
+    WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM {docs}),
+    g AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) >= 5 THEN list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i+4], ' '))
+                                              WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS s FROM w),
+    n AS (SELECT doc_id, count(*) AS n FROM g GROUP BY doc_id),
+    p AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS i FROM g x JOIN g y ON x.s = y.s AND x.doc_id <> y.doc_id GROUP BY 1, 2),
+    l AS (SELECT a, b FROM p JOIN n na ON na.doc_id = a JOIN n nb ON nb.doc_id = b WHERE 100 * i >= 75 * (na.n + nb.n - i)),
+    r AS (SELECT doc_id, doc_id AS m FROM w UNION SELECT l.b, r.m FROM r JOIN l ON l.a = r.doc_id AND r.m < l.b),
+    c AS (SELECT doc_id, min(m) AS component_id FROM r GROUP BY doc_id)
+"""
+
 SQL: dict[str, str] = {
+    "op7_jaccard_join": JACCARD_SQL.format(docs="documents")
+    + "SELECT w.doc_id, coalesce(n.n, 0) AS n_shingles, c.component_id FROM w LEFT JOIN n ON n.doc_id = w.doc_id JOIN c ON c.doc_id = w.doc_id",
     "op10_exact_top_k": """
-        WITH v AS (SELECT vec_id, min(list_transform(embedding, x -> CAST(floor(64 * CAST(x AS DOUBLE)) AS BIGINT))) AS v
+        WITH v AS (SELECT vec_id, min(list_transform(embedding, lambda x: CAST(floor(64 * CAST(x AS DOUBLE)) AS BIGINT))) AS v
                    FROM embeddings WHERE vec_id IS NOT NULL AND embedding IS NOT NULL
-                     AND len(list_filter(embedding, x -> x IS NULL OR NOT isfinite(x))) = 0 GROUP BY vec_id),
+                     AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 GROUP BY vec_id),
              e AS (SELECT vec_id, generate_subscripts(v, 1) AS i, unnest(v) AS x FROM v),
              s AS (SELECT q.vec_id AS query_id, c.vec_id AS vec_id, CAST(sum(q.x * c.x) AS BIGINT) AS score
                    FROM e q JOIN e c ON q.i = c.i AND q.vec_id <> c.vec_id WHERE q.vec_id % 20 = 0 GROUP BY 1, 2),
