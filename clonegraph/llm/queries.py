@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, jaccard_join, maxscore, minhash, mixing, secrets, token_files, toxicity, url_filter
+from . import bpe, jaccard_join, maxscore, minhash, mixing, secrets, suffix_dedup, token_files, toxicity, url_filter
 
 TOKEN_FILE, TOKEN_RANKS = "byte_bpe_50k.json", "byte_bpe_multi_50k.tiktoken"
 
@@ -31,6 +31,10 @@ def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(table(spark, sf_dir, "documents"))
 
 
+def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.digest(table(spark, sf_dir, "documents"))
+
+
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.digest(table(spark, sf_dir, "documents"))
 
@@ -64,7 +68,7 @@ def op10_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_secret_scan, op3_source_mix, op4_token_files, op5_url_filter, op6_fingerprints, op7_jaccard_join, op8_bpe, op9_toxicity, op10_exact_top_k)
+    f.__name__: f for f in (op1_secret_scan, op2_suffix_dedup, op3_source_mix, op4_token_files, op5_url_filter, op6_fingerprints, op7_jaccard_join, op8_bpe, op9_toxicity, op10_exact_top_k)
 }
 
 #: Documents' distinct five-word shingles, links and components; {docs} names the table.
