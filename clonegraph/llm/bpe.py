@@ -3,7 +3,7 @@
 A text is split into pre-tokens. One that is in the vocabulary as it stands is found by a minimal
 perfect hash (hash and displace, one slot for each token). Others are merged from bytes: a heap of adjacent
 pairs by rank over a doubly linked list. Both give what repeated merging of the lowest rank,
-leftmost first, gives. Results by pre-token are kept in a bounded table.
+leftmost first, gives. Results are remembered in tables of bounded size.
 
 Null texts are empty and have no ids. Rows are judged one by one: repeats, ties and extra columns
 change nothing, an empty table gives an empty result. Text is never normalised; ids decode to its bytes.
@@ -21,9 +21,10 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .pretokens import Recent
 from .runtime import as_text, with_field
 
-KEPT = 1 << 19
+SLICE = 512
 
 
 class PerfectHash:
@@ -77,11 +78,10 @@ class Encoder:
         self.token_at = [tokens[i] for i in self.hash.order]
         self.rank_at = [ranks[t] for t in self.token_at]
         self.decode_table = {str(r): t for t, r in ranks.items()}
-        self.memo: dict[str, str] = {}
-        self._split = None
+        self._split = self._known = None
 
     def __getstate__(self):
-        return {**self.__dict__, "memo": {}, "_split": None}
+        return {**self.__dict__, "_split": None, "_known": None}
 
     def rank(self, token: bytes) -> int | None:
         """The rank of a whole token, or None: one probe, then one comparison."""
@@ -123,13 +123,10 @@ class Encoder:
         return out
 
     def piece(self, piece: str) -> str:
+        """Ids of a pre-token, as decimals joined by commas."""
         raw = piece.encode()
         whole = self.rank(raw)
-        got = str(whole) if whole is not None else ",".join(map(str, self.merge(raw)))
-        if len(self.memo) >= KEPT:
-            self.memo.clear()
-        self.memo[piece] = got
-        return got
+        return str(whole) if whole is not None else ",".join(map(str, self.merge(raw)))
 
     def encode(self, text: str) -> str:
         """Ids as decimals joined by commas."""
@@ -137,14 +134,8 @@ class Encoder:
             import regex
 
             self._split = regex.compile(self.pattern).findall
-            piece, known = self.piece, self.memo
-
-            class Memo(dict):
-                def __missing__(_, p):
-                    return piece(p)
-
-            self.memo = Memo(known)
-        return ",".join(map(self.memo.__getitem__, self._split(text)))
+            self._known = Recent(self.piece)
+        return ",".join(map(self._known.__getitem__, self._split(text)))
 
     def decode(self, ids: str) -> bytes:
         return b"".join(map(self.decode_table.__getitem__, ids.split(","))) if ids else b""
@@ -172,8 +163,8 @@ def encoded(docs: DataFrame, encoder: Encoder, text: str = "text") -> DataFrame:
 
     def run(batches):
         e = _encoder(encoder)
-        for b in batches:
-            ids = [np.array(s.split(","), np.int32) if s else np.zeros(0, np.int32) for s in (e.encode(t or "") for t in b.column(b.schema.get_field_index(text)).to_pylist())]
+        for b in (b.slice(lo, SLICE) for b in batches for lo in range(0, b.num_rows, SLICE)):
+            ids = [np.fromstring(s, np.int32, sep=",") if s else np.zeros(0, np.int32) for s in (e.encode(t or "") for t in b.column(b.schema.get_field_index(text)).to_pylist())]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(ids, pa.list_(pa.int32()))], names=[*b.schema.names, "token_ids"])
 
     return kept.mapInArrow(run, with_field(kept, "token_ids", "array<int>"))
@@ -195,7 +186,7 @@ def decoded(rows: DataFrame, encoder: Encoder) -> DataFrame:
 def digest(docs: DataFrame, encoder: Encoder) -> DataFrame:
     def run(batches):
         e = _encoder(encoder)
-        for b in batches:
+        for b in (b.slice(lo, SLICE) for b in batches for lo in range(0, b.num_rows, SLICE)):
             ids = [e.encode(t) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays(
                 [b.column(0), pa.array([s.count(",") + 1 if s else 0 for s in ids], pa.int64()), pa.array([hashlib.sha256(s.encode()).hexdigest() for s in ids]), pa.array([hashlib.sha256(e.decode(s)).hexdigest() for s in ids])],
