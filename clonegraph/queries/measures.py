@@ -185,7 +185,7 @@ def bl_lsh_region(spark, d):
     return BL.rank(BL.region_lsh(t, s))
 
 
-REGIONS = "{x}r AS MATERIALIZED (SELECT fn_id, CAST(at // 5 AS BIGINT) AS region, k[at + 1:at + 10] AS f FROM (SELECT fn_id, k, unnest(range(0, greatest(0, len(k) - 10) + 1, 5)) AS at FROM {x}k WHERE len(k) > 0))"
+REGIONS = "{x}r AS MATERIALIZED (SELECT fn_id, CAST(o // 5 AS BIGINT) AS region, k[o + 1:o + 10] AS f FROM (SELECT fn_id, k, unnest(range(0, greatest(0, len(k) - 10) + 1, 5)) AS o FROM {x}k WHERE len(k) > 0))"
 
 
 @query(f"""WITH {BASE}, {REGIONS.format(x='db')}, {REGIONS.format(x='tb')}, sl AS (SELECT fn_id, region, feature, count(*) AS w FROM (SELECT fn_id, region, unnest(f) AS feature FROM dbr) GROUP BY ALL),
