@@ -8,7 +8,7 @@ from collections.abc import Callable
 class Recent(dict):
     """Results of ``make`` by key; when ``size`` are known they become the old generation, and what is asked again moves on."""
 
-    def __init__(self, make: Callable, size: int = 3 << 17):
+    def __init__(self, make: Callable, size: int = 5 << 15):
         super().__init__()
         self.make, self.size, self.old = make, size, {}
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
 
@@ -33,12 +34,24 @@ def materialize(df: DataFrame, *by: str) -> DataFrame:
     out = df.write
     if by:
         out = out.partitionBy(*by)
-    out.option("compression", "zstd").parquet(path)
+    out.parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
     back._scratch = path
     return back
 
 
+@contextlib.contextmanager
+def batches_of(spark: SparkSession, rows: int):
+    """Arrow batches of at most ``rows`` rows while a table of large rows is written; the session's own value comes back."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(min(rows, int(before)) if int(before) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def discard(*tables: DataFrame) -> None:
     """Deletes what ``materialize`` wrote, once nothing reads it any more."""
     for df in tables:

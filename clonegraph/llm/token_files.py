@@ -12,6 +12,7 @@ Repeated ids keep all their rows, ordered by content; null ids come first; an em
 
 from __future__ import annotations
 
+import struct
 import zlib
 
 import numpy as np
@@ -20,9 +21,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .pretokens import Recent
 from .runtime import as_text, byte_view, discard, materialize, partitions
 
-BLOCK_IDS, CACHE, END = 1 << 18, 1 << 19, 0
+BLOCK_IDS, SLICE, END = 1 << 18, 512, 0
 CHUNK = 1024
 LENGTHS = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1
 
@@ -51,62 +53,70 @@ def decode(control: bytes, data: bytes, n: int) -> np.ndarray:
     return out
 
 
-class Memo(dict):
-    """Ids of pre-tokens as little-endian bytes, from the tokenizers library, kept until ``CACHE`` of them are known."""
+class Ids:
+    """Ids of texts as little-endian bytes, from the tokenizers library, pre-token by pre-token (it never merges across them)."""
 
-    def __init__(self, path: str):
+    def __init__(self, model: str):
+        from clonegraph import _tokenizer_assets
         import regex
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
-        self.tokenizer = Tokenizer.from_file(path) if path[0] != "{" else Tokenizer.from_str(path)
+        self.tokenizer = Tokenizer.from_str(model)
         self.tokenizer.encode_special_tokens = True
-        from clonegraph import _tokenizer_assets
-
+        # pieces come split and are remembered here, so the library needs neither its own pattern nor its cache
+        self.tokenizer.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
+        self.tokenizer.model._resize_cache(0)
+        self.code = id_code(self.tokenizer.get_vocab_size())
         self.split = regex.compile(_tokenizer_assets.PATTERN).findall
+        self.known = Recent(self.piece)
 
-    def __missing__(self, piece: str) -> bytes:
-        got = np.array(self.tokenizer.encode(piece, add_special_tokens=False).ids, "<u4").tobytes()
-        if len(self) >= CACHE:
-            self.clear()
-        self[piece] = got
-        return got
+    def piece(self, piece: str) -> bytes:
+        ids = self.tokenizer.encode(piece, add_special_tokens=False).ids
+        return struct.pack(f"<{len(ids)}{self.code}", *ids)
 
-    def ids(self, text: str) -> np.ndarray:
-        """The ids of a text: the library's, pre-token by pre-token (it never merges across them)."""
-        return np.frombuffer(b"".join(map(self.__getitem__, self.split(text))), "<u4")
+    def of(self, text: str) -> bytes:
+        return b"".join(map(self.known.__getitem__, self.split(text)))
 
 
-_memo: dict[str, Memo] = {}
+def id_code(vocabulary: int) -> str:
+    """How ids are kept before they are ranked: 16 bits where they suffice."""
+    return "H" if vocabulary <= 1 << 16 else "I"
 
 
-def memo(model: str) -> Memo:
-    if model not in _memo:
-        _memo.clear()
-        _memo[model] = Memo(model)
-    return _memo[model]
+_ids: dict[str, Ids] = {}
+
+
+def ids_of(model: str) -> Ids:
+    """One encoder for all tasks of a worker."""
+    if model not in _ids:
+        _ids.clear()
+        _ids[model] = Ids(model)
+    return _ids[model]
 
 
 def tokenized(docs: DataFrame, model: str, end: int | None = END) -> DataFrame:
-    """doc_id and its ids, 32-bit little-endian, with ``end`` at the end. ``model``: the tokenizer's JSON text."""
+    """doc_id and its ids (see ``id_code``), with ``end`` at the end. ``model``: the tokenizer's JSON text."""
 
     def run(batches):
-        m = memo(model)
-        tail = b"" if end is None else np.array([end], "<u4").tobytes()
+        ids = ids_of(model)
+        of, tail = ids.of, b"" if end is None else struct.pack("<" + ids.code, end)
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([m.ids(t).tobytes() + tail for t in b.column(1).to_pylist()], pa.binary())], names=["doc_id", "ids"])
+            for lo in range(0, b.num_rows, SLICE):
+                part = b.slice(lo, SLICE)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([of(t) + tail for t in part.column(1).to_pylist()], pa.binary())], names=["doc_id", "ids"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), as_text().alias("text")).mapInArrow(run, "doc_id long, ids binary")
 
 
 def ranks(tokens: DataFrame, vocabulary: int) -> np.ndarray:
     """rank[id], commonest first, ties to the smaller id. Counts leave each task as a few fixed-size rows."""
-    n = -(-vocabulary // CHUNK)
+    n, kind = -(-vocabulary // CHUNK), "<u2" if id_code(vocabulary) == "H" else "<u4"
 
     def count(batches):
         total = np.zeros(n * CHUNK, np.int64)
         for b in batches:
             buf, _ = byte_view(b.column(0))
-            total += np.bincount(buf.view("<u4"), minlength=n * CHUNK) if not buf.ctypes.data % 4 else np.bincount(np.frombuffer(buf.tobytes(), "<u4"), minlength=n * CHUNK)
+            total += np.bincount(np.frombuffer(buf.tobytes(), kind), minlength=n * CHUNK)
         some = [i for i in range(n) if total[i * CHUNK : (i + 1) * CHUNK].any()]
         yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array([total[i * CHUNK : (i + 1) * CHUNK].tobytes() for i in some], pa.binary())], names=["chunk", "counts"])
 
@@ -130,14 +140,16 @@ def ranks(tokens: DataFrame, vocabulary: int) -> np.ndarray:
 BLOCKS = "shard int, start long, n int, doc_ids array<long>, counts array<int>, control binary, data binary"
 
 
-def blocks(tokens: DataFrame, rank: np.ndarray) -> DataFrame:
+def blocks(tokens: DataFrame, rank: np.ndarray, vocabulary: int) -> DataFrame:
     """Blocks of whole documents in ascending doc_id order; ``start`` counts ids within the shard."""
 
+    kind = np.dtype("<u2" if id_code(vocabulary) == "H" else "<u4")
+
     def run(batches):
         shard, start, ids, docs, counts, size = TaskContext.get().partitionId(), 0, [], [], [], 0
 
         def made():
-            control, data = encode(rank[np.frombuffer(b"".join(ids), "<u4")])
+            control, data = encode(rank[np.frombuffer(b"".join(ids), kind)])
             return pa.RecordBatch.from_arrays(
                 [pa.array([shard], pa.int32()), pa.array([start], pa.int64()), pa.array([size], pa.int32()), pa.array([docs], pa.list_(pa.int64())), pa.array([counts], pa.list_(pa.int32())), pa.array([control], pa.binary()), pa.array([data], pa.binary())],
                 names=["shard", "start", "n", "doc_ids", "counts", "control", "data"],
@@ -147,7 +159,7 @@ def blocks(tokens: DataFrame, rank: np.ndarray) -> DataFrame:
             for i, raw in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
                 ids.append(raw)
                 docs.append(i)
-                counts.append(len(raw) // 4)
+                counts.append(len(raw) // kind.itemsize)
                 size += counts[-1]
                 if size >= BLOCK_IDS:
                     yield made()
@@ -186,7 +198,7 @@ def write(docs: DataFrame, model: str, vocabulary: int, path: str | None = None,
     """Encodes and writes all documents; gives the files (as a table of blocks) and the ranks."""
     tokens = materialize(tokenized(docs, model, end))
     rank = ranks(tokens, vocabulary)
-    made = blocks(tokens, rank)
+    made = blocks(tokens, rank, vocabulary)
     if path:
         made.write.parquet(path)
         files = docs.sparkSession.read.schema(BLOCKS).parquet(path)
