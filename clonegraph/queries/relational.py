@@ -170,13 +170,14 @@ def agg_collect(spark, d):
     return read(spark, d, "conversations").groupBy("conv_id").agg(F.array_join(F.transform(rows, lambda r: r["role"]), ">").alias("roles"), F.size(F.collect_set("role")).cast("long").alias("kinds"))
 
 
-W = Window.partitionBy("lang").orderBy("n_chars", "doc_id")
+def by_length():
+    return Window.partitionBy("lang").orderBy("n_chars", "doc_id")
 
 
 @query("SELECT doc_id, row_number() OVER w AS r, rank() OVER (PARTITION BY lang ORDER BY n_chars) AS k, dense_rank() OVER (PARTITION BY lang ORDER BY n_chars) AS dr, ntile(4) OVER w AS q FROM documents WINDOW w AS (PARTITION BY lang ORDER BY n_chars, doc_id)")
 def win_rank(spark, d):
-    v = Window.partitionBy("lang").orderBy("n_chars")
-    return read(spark, d, "documents").select("doc_id", *[f.cast("long").alias(n) for f, n in ((F.row_number().over(W), "r"), (F.rank().over(v), "k"), (F.dense_rank().over(v), "dr"), (F.ntile(4).over(W), "q"))])
+    v, w = Window.partitionBy("lang").orderBy("n_chars"), by_length()
+    return read(spark, d, "documents").select("doc_id", *[f.cast("long").alias(n) for f, n in ((F.row_number().over(w), "r"), (F.rank().over(v), "k"), (F.dense_rank().over(v), "dr"), (F.ntile(4).over(w), "q"))])
 
 
 @query("SELECT doc_id, round(percent_rank() OVER w, 6) AS p, round(cume_dist() OVER w, 6) AS c FROM documents WINDOW w AS (PARTITION BY lang ORDER BY n_chars)")
@@ -187,7 +188,8 @@ def win_dist(spark, d):
 
 @query("SELECT doc_id, lag(doc_id) OVER w AS before, lead(doc_id, 2) OVER w AS after, first_value(doc_id) OVER w AS f, nth_value(doc_id, 2) OVER w AS second FROM documents WINDOW w AS (PARTITION BY lang ORDER BY n_chars, doc_id)")
 def win_offset(spark, d):
-    return read(spark, d, "documents").select("doc_id", F.lag("doc_id").over(W).alias("before"), F.lead("doc_id", 2).over(W).alias("after"), F.first("doc_id").over(W).alias("f"), F.nth_value("doc_id", 2).over(W).alias("second"))
+    w = by_length()
+    return read(spark, d, "documents").select("doc_id", F.lag("doc_id").over(w).alias("before"), F.lead("doc_id", 2).over(w).alias("after"), F.first("doc_id").over(w).alias("f"), F.nth_value("doc_id", 2).over(w).alias("second"))
 
 
 @query("SELECT event_id, CAST(count(*) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS n, CAST(sum(user_id) OVER (PARTITION BY user_id ORDER BY event_id ROWS UNBOUNDED PRECEDING) AS BIGINT) AS s FROM events")
