@@ -10,10 +10,11 @@ The join is exact:
    their surviving pairs; a large group gives a star around leaders of every size, no more pairs
    than members.
 3. A pair's overlap is bounded by the summed minima of its count vectors (shingles hashed into
-   groups), and verified on the sets if the bound suffices.
+   groups). Only texts of pairs whose bound suffices are moved, and their sets compared.
 4. Large groups that still hold several components are joined by an R-tree over the count vectors,
    packed by component and size: a node is entered only if the minima against its greatest counts
-   reach the needed overlap and it holds another component. What survives is verified as in 3.
+   reach the needed overlap and it holds another component. What survives is verified as in 3; a group
+   with many survivors is settled in place on its sets, joining components as links are found.
 
 Components are then contracted in Spark; nothing about single documents reaches the driver.
 
@@ -33,11 +34,14 @@ from pyspark.sql import functions as F
 
 from . import kernels
 from .components import components
-from .runtime import as_text, chunks, materialize, partitions
+from .runtime import as_text, batches_of, chunks, materialize, partitions
 
 WORDS, OVER, UNDER = 5, 75, 100
 SKETCH_BITS, SKETCH_CHUNK = 17, 1024
-LARGE, GROUPS, FAN = 48, 64, 16
+LARGE, COARSE, GROUPS, FAN = 48, 64, 256, 16
+FULL, PAIR_BATCH, CROWD = 255, 256, 4
+#: Columns of a packed prefix row: shingle, set, size, place.
+ROW = (("t", "<u8"), ("s", "<i8"), ("n", "<u4"), ("p", "<u4"))
 
 
 def sets(texts: pa.Array, k: int = WORDS):
@@ -59,20 +63,22 @@ def need(a, b, over: int = OVER, under: int = UNDER):
 
 
 def surveyed(docs: DataFrame, k: int) -> DataFrame:
-    """Per document its set's id and size (chunk null), and per task the shingle counts by sketch bucket (doc_id null)."""
+    """Per document its set's id, size and count vector (chunk null); per task the shingle counts by sketch bucket."""
 
     def run(batches):
         counts = np.zeros(1 << SKETCH_BITS, np.int64)
         for b in batches:
             sid, n = [None] * b.num_rows, np.zeros(b.num_rows, np.int64)
+            v, coarse = [None] * b.num_rows, [None] * b.num_rows
             for r, s in sets(b.column(1), k):
                 sid[r], n[r] = set_id(s), len(s)
+                v[r], coarse[r] = vector(s, groups_of(len(s))).tobytes(), vector(s, COARSE).tobytes()
                 np.add.at(counts, (s >> np.uint64(40)).astype(np.int64) & (1 << SKETCH_BITS) - 1, 1)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sid, pa.int64()), pa.array(n), pa.nulls(b.num_rows, pa.int32()), pa.nulls(b.num_rows, pa.binary())], names=["doc_id", "sid", "n", "chunk", "counts"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sid, pa.int64()), pa.array(n), pa.nulls(b.num_rows, pa.int32()), pa.array(v, pa.binary()), pa.array(coarse, pa.binary())], names=["doc_id", "sid", "n", "chunk", "counts", "coarse"])
         m = (1 << SKETCH_BITS) // SKETCH_CHUNK  # rows of fixed size
-        yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.int64()), pa.nulls(m, pa.int64()), pa.nulls(m, pa.int64()), pa.array(range(m), pa.int32()), pa.array([c.tobytes() for c in counts.reshape(m, -1)], pa.binary())], names=["doc_id", "sid", "n", "chunk", "counts"])
+        yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.int64()), pa.nulls(m, pa.int64()), pa.nulls(m, pa.int64()), pa.array(range(m), pa.int32()), pa.array([c.tobytes() for c in counts.reshape(m, -1)], pa.binary()), pa.nulls(m, pa.binary())], names=["doc_id", "sid", "n", "chunk", "counts", "coarse"])
 
-    return docs.mapInArrow(run, "doc_id long, sid long, n long, chunk int, counts binary")
+    return docs.mapInArrow(run, "doc_id long, sid long, n long, chunk int, counts binary, coarse binary")
 
 
 def levels(survey: DataFrame) -> np.ndarray:
@@ -98,9 +104,12 @@ def levels(survey: DataFrame) -> np.ndarray:
 def prefixes(docs: DataFrame, level: np.ndarray, k: int) -> DataFrame:
     """Blocks (part, rows): the prefix shingles of each part as packed (shingle, set, size, place)."""
     n_parts = partitions(docs.sparkSession)
-    kind = np.dtype([("t", "<u8"), ("s", "<i8"), ("n", "<u4"), ("p", "<u4")])
+    kind = np.dtype(list(ROW))
 
     def run(batches):
+        import zstandard
+
+        z = zstandard.ZstdCompressor(level=1)
         seen: set[int] = set()
         held, size = [], 0
 
@@ -110,7 +119,7 @@ def prefixes(docs: DataFrame, level: np.ndarray, k: int) -> DataFrame:
             order = np.argsort(part, kind="stable")
             rows, part = rows[order], part[order]
             cut = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1], [True]]))
-            return pa.RecordBatch.from_arrays([pa.array(part[cut[:-1]].astype(np.int32)), pa.array([rows[a:b].tobytes() for a, b in zip(cut, cut[1:])], pa.binary())], names=["part", "rows"])
+            return pa.RecordBatch.from_arrays([pa.array(part[cut[:-1]].astype(np.int32)), pa.array([z.compress(b"".join(rows[c][a:b].tobytes() for c, _ in ROW)) for a, b in zip(cut, cut[1:])], pa.binary())], names=["part", "rows"])
 
         for b in batches:
             for _, s in sets(b.column(1), k):
@@ -151,7 +160,7 @@ def _small_pairs(t, s, n, p):
 
 def candidates(blocks: DataFrame) -> DataFrame:
     """Rows of kind 0: pairs (a, b) to verify; of kind 1: members a of a large group (token t, size n, place p)."""
-    kind = np.dtype([("t", "<u8"), ("s", "<i8"), ("n", "<u4"), ("p", "<u4")])
+    kind = np.dtype(list(ROW))
     names = ["kind", "a", "b", "t", "n", "p"]
 
     def groups(rows):
@@ -181,7 +190,19 @@ def candidates(blocks: DataFrame) -> DataFrame:
         if len(t):
             yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(t), np.int32)), pa.array(s), pa.array(s), pa.array(t.view(np.int64)), pa.array(n), pa.array(p)], names=names)
 
+    def unpack(raw):
+        n = len(raw) // kind.itemsize
+        out, at = np.empty(n, kind), 0
+        for name, code in ROW:
+            width = np.dtype(code).itemsize
+            out[name] = np.frombuffer(raw, code, n, at)
+            at += n * width
+        return out
+
     def run(batches):
+        import zstandard
+
+        z = zstandard.ZstdDecompressor()
         part, held = None, []
         for b in batches:
             for i, raw in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
@@ -189,7 +210,7 @@ def candidates(blocks: DataFrame) -> DataFrame:
                     yield from groups(np.concatenate(held))
                     held = []
                 part = i
-                held.append(np.frombuffer(raw, kind))
+                held.append(unpack(z.decompress(raw)))
         if held:
             yield from groups(np.concatenate(held))
 
@@ -197,13 +218,50 @@ def candidates(blocks: DataFrame) -> DataFrame:
     return dealt.mapInArrow(run, "kind int, a long, b long, t long, n long, p long")
 
 
-def vector(s: np.ndarray) -> np.ndarray:
-    """How many shingles of a set fall in each group."""
-    return np.bincount((s >> np.uint64(20)).astype(np.int64) % GROUPS, minlength=GROUPS)
+def groups_of(n: int) -> int:
+    """Groups of a set of n shingles: about as many as shingles, a power of two from GROUPS on."""
+    return min(max(GROUPS, 1 << max(0, int(n) - 1).bit_length()), GROUPS << 6)
+
+
+def vector(s: np.ndarray, groups: int) -> np.ndarray:
+    """How many shingles of a set fall in each group; FULL stands for any number from there on."""
+    counts = np.bincount((s >> np.uint64(20)).astype(np.int64) % groups, minlength=groups)
+    return np.minimum(counts, FULL).astype(np.uint8)
+
+
+def overlap_bound(u: np.ndarray, v: np.ndarray) -> int:
+    """Summed minima of two count vectors, the longer one folded to the length of the other; no bound if a group is full."""
+    if u.max() == FULL or v.max() == FULL:
+        return 1 << 40
+    if len(u) < len(v):
+        u, v = v, u
+    if len(u) > len(v):
+        u = u.reshape(-1, len(v)).sum(axis=0)
+    return int(np.minimum(u, v).sum())
+
+
+def bounded(pairs: DataFrame, vectors: DataFrame, of: str = "v") -> DataFrame:
+    """The pairs whose count vectors' summed minima reach the overlap needed. ``vectors``: (sid, n, v).
+
+    Pairs with a full group are kept for verification.
+    """
+
+    def run(batches):
+        for b in batches:
+            if not b.num_rows:
+                continue
+            n, m = (b.column(i).to_numpy().astype(np.int64) for i in (2, 3))
+            both = zip(b.column(4).to_pylist(), b.column(5).to_pylist())
+            ok = np.array([overlap_bound(np.frombuffer(u, np.uint8), np.frombuffer(v, np.uint8)) for u, v in both]) >= need(n, m)
+            at = pa.array(np.flatnonzero(ok))
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at)], names=["a", "b"])
+
+    side = lambda c, n, v: vectors.select(F.col("sid").alias(c), F.col("n").alias(n), F.col(of).alias(v))
+    return pairs.join(side("a", "na", "va"), "a").join(side("b", "nb", "vb"), "b").select("a", "b", "na", "nb", "va", "vb").mapInArrow(run, "a long, b long")
 
 
 def payloads(docs: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
-    """(sid, size, counts, body) of the wanted sets: the count vector and the packed text, once for each set."""
+    """(sid, body) of the wanted sets: the packed text, once for each set."""
 
     def pack(batches):
         import zstandard
@@ -229,23 +287,21 @@ def verified(pairs: DataFrame, packed: DataFrame, k: int) -> DataFrame:
     """The pairs (a, b) that link, judged on their whole sets."""
 
     def run(batches):
-        kept: dict[int, tuple] = {}
+        kept: dict[int, np.ndarray] = {}
 
         def of(sid, body):
             if sid not in kept:
                 if len(kept) > 256:
                     kept.clear()
-                s = shingles_of(body, k)
-                kept[sid] = s, vector(s)
+                kept[sid] = shingles_of(body, k)
             return kept[sid]
 
         for batch in batches:
             a, b = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             good = []
             for i, (x, y) in enumerate(zip(a, b)):
-                (s, u), (t, v) = of(x, batch.column(2)[i].as_py()), of(y, batch.column(3)[i].as_py())
-                least = need(len(s), len(t))
-                if np.minimum(u, v).sum() >= least and len(np.intersect1d(s, t, assume_unique=True)) >= least:
+                s, t = of(x, batch.column(2)[i].as_py()), of(y, batch.column(3)[i].as_py())
+                if len(np.intersect1d(s, t, assume_unique=True)) >= need(len(s), len(t)):
                     good.append(i)
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(good, pa.int32())), batch.column(1).take(pa.array(good, pa.int32()))], names=["a", "b"])
 
@@ -257,8 +313,8 @@ def verified(pairs: DataFrame, packed: DataFrame, k: int) -> DataFrame:
 class CountTree:
     """An R-tree over count vectors, packed in the order given: leaves of ``FAN`` points, nodes of ``FAN`` leaves."""
 
-    def __init__(self, points: np.ndarray, sizes: np.ndarray, marks: np.ndarray):
-        self.points, self.sizes, self.marks = points, sizes, marks
+    def __init__(self, points: np.ndarray, sizes: np.ndarray, marks: np.ndarray, after: np.ndarray):
+        self.points, self.sizes, self.marks, self.after = points, sizes, marks, after
         at = np.arange(0, len(points), FAN)
         self.leaves = self._level(np.maximum.reduceat(points, at), np.minimum.reduceat(sizes, at), np.maximum.reduceat(sizes, at), np.minimum.reduceat(marks, at), np.maximum.reduceat(marks, at))
         top, low, high, first, last = self.leaves
@@ -276,62 +332,111 @@ class CountTree:
         at = at[ok]
         return at[np.minimum(top[ok], q).sum(axis=1) >= need(n, np.maximum(low[ok], -(-OVER * n // UNDER)))]
 
-    def near(self, q: np.ndarray, n: int, mark: int) -> np.ndarray:
-        """Points of other marks whose bound reaches the overlap needed."""
+    def near(self, q: np.ndarray, n: int, mark: int, after: int) -> np.ndarray:
+        """Points of other marks whose bounds reach the overlap needed; ``after``: shingles from the shared one on."""
         at = self._open(self.nodes, np.arange(len(self.nodes[1])), q, n, mark)
         at = (at[:, None] * FAN + np.arange(FAN)).ravel()
         at = self._open(self.leaves, at[at < len(self.leaves[1])], q, n, mark)
         at = (at[:, None] * FAN + np.arange(FAN)).ravel()
         at = at[at < len(self.points)]
         m = self.sizes[at]
-        ok = (self.marks[at] != mark) & (UNDER * m >= OVER * n) & (OVER * m <= UNDER * n)
+        ok = (self.marks[at] != mark) & (UNDER * m >= OVER * n) & (OVER * m <= UNDER * n) & (np.minimum(self.after[at], after) >= need(n, m))
         at, m = at[ok], m[ok]
         return at[np.minimum(self.points[at], q).sum(axis=1) >= need(n, m)]
 
 
-def tree_pairs(members: DataFrame, packed: DataFrame, roots: DataFrame, k: int) -> DataFrame:
-    """Pairs (a, b) of different components within large groups that the tree can't rule out."""
+def folded(v: bytes) -> np.ndarray:
+    """A count vector at GROUPS groups, full groups as numbers that bound nothing."""
+    u = np.frombuffer(v, np.uint8)
+    if u.max() == FULL:
+        return np.full(GROUPS, 1 << 30)
+    return u.reshape(-1, GROUPS).sum(axis=0)
 
-    def vectors(batches):
-        for b in batches:
-            v = [vector(shingles_of(x, k)).astype("<u4").tobytes() for x in b.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(v, pa.binary())], names=["a", "v"])
+
+def _grouped(rows: DataFrame, solve, width: int) -> DataFrame:
+    """``solve`` on the rows (token first) of each large group, one group at a time; it gives (t, a, b) rows."""
 
     def run(batches):
         token, held = None, []
-
-        def made():
-            c, n, s = (np.array([h[i] for h in held], np.int64) for i in range(3))
-            if (c == c[0]).all():
-                return
-            v = np.frombuffer(b"".join(h[3] for h in held), "<u4").astype(np.int64).reshape(len(held), GROUPS)
-            order = np.lexsort((s, n, c))
-            c, n, s, v = c[order], n[order], s[order], v[order]
-            tree, found = CountTree(v, n, c), []
-            for i in range(len(s)):
-                j = tree.near(v[i], int(n[i]), int(c[i]))
-                j = j[j > i]
-                if len(j):
-                    found.append(np.stack([np.full(len(j), s[i]), s[j]]))
-            if found:
-                x = np.concatenate(found, axis=1)
-                yield pa.RecordBatch.from_arrays([pa.array(x.min(axis=0)), pa.array(x.max(axis=0))], names=["a", "b"])
-
-        for b in batches:
-            for t, c, n, s, v in zip(*(b.column(i).to_pylist() for i in range(5))):
+        table = lambda found: pa.RecordBatch.from_arrays([pa.array([None if f[i] is None else int(f[i]) for f in found], pa.int64()) for i in range(3)], names=["t", "a", "b"])
+        for batch in batches:
+            for t, *row in zip(*(batch.column(i).to_pylist() for i in range(width))):
                 if t != token and held:
-                    yield from made()
+                    yield table(solve(token, held))
                     held = []
                 token = t
-                held.append((c, n, s, v))
+                held.append(row)
         if held:
-            yield from made()
+            yield table(solve(token, held))
+
+    dealt = rows.repartition(partitions(rows.sparkSession), "t").sortWithinPartitions("t")
+    return dealt.mapInArrow(run, "t long, a long, b long")
+
 
-    vecs = packed.join(members.select(F.col("a").alias("sid")).distinct(), "sid", "left_semi").select("sid", "body").mapInArrow(vectors, "a long, v binary")
+def mixed_members(members: DataFrame, roots: DataFrame) -> DataFrame:
+    """Members (t, c, n, a, p) of the large groups that hold several components; c is the component."""
     marked = members.join(roots.select(F.col("node").alias("a"), "root"), "a", "left").withColumn("c", F.coalesce("root", "a"))
     mixed = marked.groupBy("t").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("t")
-    rows = marked.join(mixed, "t", "left_semi").join(vecs, "a").select("t", "c", "n", "a", "v")
-    return rows.repartition(partitions(members.sparkSession), "t").sortWithinPartitions("t").mapInArrow(run, "a long, b long").distinct()
+    return marked.join(mixed, "t", "left_semi").select("t", "c", "n", "a", "p")
+
+
+def tree_pairs(mixed: DataFrame, vectors: DataFrame) -> DataFrame:
+    """(t, a, b): pairs of different components that neither the tree nor the full vectors rule out.
+
+    A group with more than ``CROWD`` such pairs for each member gives one row without a pair; it is left to ``crowd_links``.
+    """
+
+    def solve(token, held):
+        c, n, s, p = (np.array([h[i] for h in held], np.int64) for i in range(4))
+        if (c == c[0]).all():
+            return []
+        order = np.lexsort((s, n, c))
+        c, n, s, after = c[order], n[order], s[order], (n - p)[order]
+        v = [held[i][4] for i in order]
+        tree = CountTree(np.stack([folded(x) for x in v]), n, c, after)
+        full, found = [np.frombuffer(x, np.uint8) for x in v], []
+        for i in range(len(s)):
+            near = tree.near(tree.points[i], int(n[i]), int(c[i]), int(after[i]))
+            found += [(token, min(s[i], s[j]), max(s[i], s[j])) for j in near[near > i] if overlap_bound(full[i], full[j]) >= need(n[i], n[j])]
+            if len(found) > CROWD * len(s):
+                return [(token, None, None)]
+        return found
+
+    return _grouped(mixed.join(vectors.select(F.col("sid").alias("a"), "v"), "a").select("t", "c", "n", "a", "p", "v"), solve, 6)
+
+
+def crowd_links(mixed: DataFrame, packed: DataFrame, k: int) -> DataFrame:
+    """(t, a, b): links between components of crowded groups, compared in place, fewer than there are members.
+
+    A link joins its two components there and then, and pairs of one component are not compared again,
+    so a group of near copies costs a few comparisons a member, not all pairs.
+    """
+
+    def solve(token, held):
+        bags = [shingles_of(h[3], k) for h in held]
+        mark, n = np.array([h[0] for h in held], np.int64), np.array([len(x) for x in bags], np.int64)
+        sid, after = np.array([h[1] for h in held], np.int64), n - np.array([h[2] for h in held], np.int64)
+        order = np.lexsort((sid, n, mark))
+        bags, mark, n, sid, after = [bags[i] for i in order], mark[order], n[order], sid[order], after[order]
+        tree = CountTree(np.stack([folded(vector(x, groups_of(len(x))).tobytes()) for x in bags]), n, mark, after)
+        tops: dict[int, int] = {}
+
+        def top(c):
+            while tops.get(c, c) != c:
+                c = tops[c]
+            return c
+
+        found = []
+        for i in range(len(sid)):
+            near = tree.near(tree.points[i], int(n[i]), int(mark[i]), int(after[i]))
+            for j in near[near > i]:
+                one, two = top(int(mark[i])), top(int(mark[j]))
+                if one != two and len(np.intersect1d(bags[i], bags[j], assume_unique=True)) >= need(n[i], n[j]):
+                    tops[max(one, two)] = min(one, two)
+                    found.append((token, min(sid[i], sid[j]), max(sid[i], sid[j])))
+        return found
+
+    return _grouped(mixed.join(packed.select(F.col("sid").alias("a"), "body"), "a").select("t", "c", "a", "p", "body"), solve, 5)
 
 
 def linked(docs: DataFrame, k: int = WORDS) -> DataFrame:
@@ -340,15 +445,25 @@ def linked(docs: DataFrame, k: int = WORDS) -> DataFrame:
     survey = materialize(surveyed(rows, k))
     level = levels(survey)
     found = materialize(candidates(prefixes(rows, level, k)))
-    pairs = found.where("kind = 0").select("a", "b").distinct()
+    vectors = survey.where("chunk is null and sid is not null").groupBy("sid").agg(F.first("n").alias("n"), F.first("counts").alias("v"), F.first("coarse").alias("coarse"))
+    pairs = bounded(found.where("kind = 0").select("a", "b").distinct(), vectors, "coarse")
+    pairs = materialize(bounded(pairs, vectors))
     members = found.where("kind = 1").select("a", "t", "n", "p")
     wanted = pairs.select(F.explode(F.array("a", "b")).alias("sid")).unionByName(members.select(F.col("a").alias("sid"))).distinct()
     packed = materialize(payloads(rows, wanted, k))
-    links = materialize(verified(pairs, packed, k))
+    with batches_of(docs.sparkSession, PAIR_BATCH):
+        links = materialize(verified(pairs, packed, k))
     roots = materialize(components(links))
-    more = materialize(tree_pairs(members, packed, roots, k))
-    if more.limit(1).count():
-        links = links.unionByName(verified(more, packed, k))
+    mixed = mixed_members(members, roots)
+    more = materialize(tree_pairs(mixed, vectors))
+    counts = more.agg(F.count("a").alias("pairs"), F.count_if(F.col("a").isNull()).alias("crowds")).first()
+    if counts["pairs"] or counts["crowds"]:
+        with batches_of(docs.sparkSession, PAIR_BATCH):
+            if counts["pairs"]:
+                links = links.unionByName(materialize(verified(more.where("a is not null").select("a", "b").distinct(), packed, k)))
+            if counts["crowds"]:
+                crowds = mixed.join(more.where("a is null").select("t"), "t", "left_semi")
+                links = links.unionByName(materialize(crowd_links(crowds, packed, k)).select("a", "b").distinct())
         roots = materialize(components(links))
     own = survey.where("chunk is null").select("doc_id", "sid", "n")
     named = own.where("sid is not null and doc_id is not null").join(roots.withColumnRenamed("node", "sid"), "sid", "left").select("doc_id", F.coalesce("root", "sid").alias("c"))

@@ -190,7 +190,7 @@ def join_brute(rows):
 @pytest.mark.parametrize("large", [48, 2])
 def test_jaccard_join(spark, docs, none, monkeypatch, large):
     monkeypatch.setattr(jaccard_join, "LARGE", large)
-    monkeypatch.setattr(jaccard_join, "COARSE", 64)
+    monkeypatch.setattr(jaccard_join, "CROWD", 4 if large == 48 else 0)  # at 0 every group is settled in place
     rows = list(ROWS)
     for k in range(40):  # a family whose members drift, so that links chain
         w = prose(7, 60).split()
