@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..functions import text as T
 from ..functions.schedule import build
 from ..operators import clones, graphs, subgraph
+from ..plans.storage import materialize
 from ..sources.tables import read
 
 LEVELS = build(1000, k_root=4, k0_max=32)
@@ -28,10 +29,11 @@ def form_pairs(spark: SparkSession, d: str) -> DataFrame:
 
 
 def graph(spark: SparkSession, d: str):
-    """Clone pairs by form, links, and both edge tables."""
-    pairs = form_pairs(spark, d)
-    et, es = graphs.text_edges(item_blocks(spark, d)), graphs.text_edges(doc_blocks(spark, d))
-    return pairs, subgraph.pair_links(pairs, et, es), et, es
+    """Clone pairs by form, links, and both edge tables; edges only of documents that have a pair. Pairs and links are written once."""
+    pairs = materialize(form_pairs(spark, d))
+    some = doc_blocks(spark, d).join(pairs.select(F.col("fs").alias("fn_id")).distinct(), "fn_id", "left_semi")
+    et, es = graphs.text_edges(item_blocks(spark, d)), graphs.text_edges(some)
+    return pairs, materialize(subgraph.pair_links(pairs, et, es)), et, es
 
 
 def normed(blocks: DataFrame, level: str = "specific") -> DataFrame:
