@@ -26,6 +26,8 @@ from .runtime import as_text, byte_view, discard, materialize, partitions
 
 BLOCK_IDS, SLICE, END = 1 << 18, 512, 0
 CHUNK = 1024
+#: Pre-tokens in a generation that a worker remembers; two take up to about 200 MB.
+REMEMBERED = 5 << 17
 LENGTHS = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1
 
 
@@ -68,7 +70,7 @@ class Ids:
         self.tokenizer.model._resize_cache(0)
         self.code = id_code(self.tokenizer.get_vocab_size())
         self.split = regex.compile(_tokenizer_assets.PATTERN).findall
-        self.known = Recent(self.piece)
+        self.known = Recent(self.piece, REMEMBERED)
 
     def piece(self, piece: str) -> bytes:
         ids = self.tokenizer.encode(piece, add_special_tokens=False).ids
@@ -94,6 +96,11 @@ def ids_of(model: str) -> Ids:
     return _ids[model]
 
 
+def forget() -> None:
+    """Drops what this worker remembered, once texts are encoded."""
+    _ids.clear()
+
+
 def tokenized(docs: DataFrame, model: str, end: int | None = END) -> DataFrame:
     """doc_id and its ids (see ``id_code``), with ``end`` at the end. ``model``: the tokenizer's JSON text."""
 
@@ -113,6 +120,7 @@ def ranks(tokens: DataFrame, vocabulary: int) -> np.ndarray:
     n, kind = -(-vocabulary // CHUNK), "<u2" if id_code(vocabulary) == "H" else "<u4"
 
     def count(batches):
+        forget()
         total = np.zeros(n * CHUNK, np.int64)
         for b in batches:
             buf, _ = byte_view(b.column(0))
@@ -155,15 +163,15 @@ def blocks(tokens: DataFrame, rank: np.ndarray, vocabulary: int) -> DataFrame:
                 names=["shard", "start", "n", "doc_ids", "counts", "control", "data"],
             )
 
-        for b in batches:
-            for i, raw in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                ids.append(raw)
-                docs.append(i)
-                counts.append(len(raw) // kind.itemsize)
-                size += counts[-1]
-                if size >= BLOCK_IDS:
-                    yield made()
-                    start, ids, docs, counts, size = start + size, [], [], [], 0
+        forget()
+        for i, raw in (row for b in batches for lo in range(0, b.num_rows, SLICE) for row in zip(*(c.to_pylist() for c in b.slice(lo, SLICE).columns))):
+            ids.append(raw)
+            docs.append(i)
+            counts.append(len(raw) // kind.itemsize)
+            size += counts[-1]
+            if size >= BLOCK_IDS:
+                yield made()
+                start, ids, docs, counts, size = start + size, [], [], [], 0
         if docs:
             yield made()
 
@@ -184,8 +192,9 @@ def read_back(files: DataFrame, rank: np.ndarray) -> DataFrame:
     id_of[rank] = np.arange(len(rank), dtype=np.uint32)
 
     def run(batches):
+        forget()
         for b in batches:
-            for start, n, docs, counts, control, data in zip(*(b.column(i).to_pylist() for i in range(6))):
+            for start, n, docs, counts, control, data in (tuple(c[i].as_py() for c in b.columns) for i in range(b.num_rows)):
                 ids = id_of[decode(control, data, n)].astype("<u4")
                 ends = np.cumsum(counts)
                 yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(start + ends - np.array(counts), pa.int64()), pa.array([ids[e - c : e].tobytes() for c, e in zip(counts, ends)], pa.binary())], names=["doc_id", "start", "ids"])
