@@ -22,6 +22,8 @@ from .runtime import as_text, chunks, materialize, partitions, with_field
 
 PERMUTATIONS, WORDS = 128, 5
 LEAST_ID = -(1 << 63)
+#: Members of a bucket that meet in one cell, about.
+CELL = 256
 
 
 def _coefficients(n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -68,22 +70,47 @@ def fingerprint(docs: DataFrame, text: str = "text", n: int = PERMUTATIONS) -> D
     return kept.mapInArrow(run, with_field(kept, "fingerprint", "array<int>"))
 
 
-def near_pairs(docs: DataFrame, threshold: float = 0.75, rows: int = 4) -> DataFrame:
-    """Near-duplicate links (a, b, jaccard), a < b, found by banded fingerprints and verified on the shingles.
+def distinct_texts(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Texts (h, text) that differ, and the membership (doc_id, h, rep) of every document that has an id.
+
+    Equal texts share ``h`` and ``rep``, the least id that has the text. Rows that share an id keep all their texts.
+    """
+    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), as_text().alias("text")).where("doc_id is not null").withColumn("h", F.unhex(F.sha2("text", 256)))
+    texts = materialize(base.groupBy("h").agg(F.first("text").alias("text"), F.min("doc_id").alias("rep")))
+    members = base.select("doc_id", "h").distinct().join(texts.select("h", "rep"), "h").select("doc_id", "h", "rep")
+    return texts.select("h", "text"), members
+
+
+def band_pairs(marked: DataFrame, rows: int = 4) -> DataFrame:
+    """All pairs (a, b) of rows (h, fingerprint) that have an equal band, each once.
 
-    Exact copies stand for one another: links are between the smallest ids of distinct texts. In
-    each band the members are linked to the band's smallest id (a star), so a band of any size
-    makes as many candidates as it has members; what a star's centre misses another band finds.
+    A bucket of more than ``CELL`` members is dealt into parts, and each two parts meet in a cell of their own, so no
+    task holds a whole bucket. A pair with several equal bands comes from the first of them only.
     """
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), as_text().alias("text")).where("doc_id is not null")
-    reps = base.groupBy(F.sha2("text", 256).alias("h")).agg(F.min("doc_id").alias("doc_id")).select("doc_id")
-    own = base.join(reps, "doc_id").dropDuplicates(["doc_id"])
-    marked = fingerprint(own)
     n = PERMUTATIONS // rows
-    bands = F.transform(F.sequence(F.lit(0), F.lit(n - 1)), lambda i: F.struct(i.alias("band"), F.xxhash64(F.slice("fingerprint", i * rows + 1, F.lit(rows))).alias("key")))
-    keyed = materialize(marked.where(F.length("text") > 0).select("doc_id", F.explode(bands).alias("k")).select("doc_id", "k.*"))
-    centre = keyed.groupBy("band", "key").agg(F.min("doc_id").alias("a"), F.count("*").alias("m")).where("m > 1")
-    pairs = keyed.join(centre, ["band", "key"]).where("a < doc_id").select("a", F.col("doc_id").alias("b")).distinct()
+    bands = F.transform(F.sequence(F.lit(0), F.lit(n - 1)), lambda i: F.xxhash64(F.slice("fingerprint", i * rows + 1, F.lit(rows))))
+    keys = materialize(marked.select("h", bands.alias("keys")))
+    each = keys.select("h", F.posexplode("keys").alias("band", "key"))
+    hot = each.groupBy("band", "key").agg(F.count("*").alias("m")).where("m > 1")
+    shared = each.join(hot, ["band", "key"]).join(keys, "h").withColumn("g", F.ceil(F.col("m") / CELL).cast("int"))
+    part = F.pmod(F.xxhash64("h"), F.col("g")).cast("int")
+    shared = materialize(shared.select("h", "band", "key", "g", part.alias("part"), F.slice("keys", F.lit(1), F.col("band")).alias("before")))
+    at = ["band", "key", "i", "j"]
+    left = shared.select("band", "key", F.col("part").alias("i"), F.explode(F.sequence("part", F.col("g") - 1)).alias("j"), F.col("h").alias("x"), F.col("before").alias("bx"))
+    right = shared.select("band", "key", F.explode(F.sequence(F.lit(0), F.col("part"))).alias("i"), F.col("part").alias("j"), F.col("h").alias("y"), F.col("before").alias("by"))
+    met = left.join(right, at).where((F.col("i") < F.col("j")) | (F.col("x") < F.col("y")))
+    first = met.where(~F.exists(F.zip_with("bx", "by", lambda u, v: u == v), lambda same: same))
+    return first.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+
+
+def near_pairs(docs: DataFrame, threshold: float = 0.75, rows: int = 4) -> DataFrame:
+    """Near-duplicate links (a, b, jaccard), a < b, of banded fingerprints, verified on the shingles.
+
+    Equal texts stand for one another: links are between the least ids of distinct texts, and ``distinct_texts`` gives
+    the membership. All pairs of texts with an equal band are compared, whatever the band's size; texts without an equal
+    band are not (at likeness 0.75 and 32 bands of 4 places, about 5 pairs in a million). Texts without words have no links.
+    """
+    texts, members = distinct_texts(docs)
 
     def sets(batches):
         for b in batches:
@@ -92,12 +119,17 @@ def near_pairs(docs: DataFrame, threshold: float = 0.75, rows: int = 4) -> DataF
                 _, _, hashes, woff = kernels.words(buf, offs)
                 x, soff = kernels.shingles(hashes, woff)
                 got += [kernels.distinct(x[s:e]).view(np.int64) for s, e in zip(soff, soff[1:])]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int64()))], names=["doc_id", "s"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int64()))], names=["h", "s"])
 
-    shingled = own.mapInArrow(sets, "doc_id long, s array<long>")
-    left, right = shingled.select(F.col("doc_id").alias("a"), F.col("s").alias("sa")), shingled.select(F.col("doc_id").alias("b"), F.col("s").alias("sb"))
+    shingled = materialize(texts.mapInArrow(sets, "h binary, s array<long>").where(F.size("s") > 0))
+    pairs = band_pairs(fingerprint(texts).join(shingled.select("h"), "h", "left_semi"), rows)
+    reps = members.select("h", "rep").distinct()
+    side = lambda c, s, r: shingled.join(reps, "h").select(F.col("h").alias(c), F.col("s").alias(s), F.col("rep").alias(r))
     both = F.size(F.array_intersect("sa", "sb"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", (both / (F.size("sa") + F.size("sb") - both)).alias("jaccard")).where(F.col("jaccard") >= threshold)
+    found = pairs.join(side("a", "sa", "ra"), "a").join(side("b", "sb", "rb"), "b").select("ra", "rb", (both / (F.size("sa") + F.size("sb") - both)).alias("jaccard")).where(F.col("jaccard") >= threshold)
+    # texts of one id can make the same link twice
+    linked = found.where("ra <> rb").groupBy(F.least("ra", "rb").alias("a"), F.greatest("ra", "rb").alias("b"))
+    return linked.agg(F.max("jaccard").alias("jaccard"))
 
 
 def with_next(docs: DataFrame) -> DataFrame:

@@ -175,6 +175,32 @@ def shingle_set(t):
     return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else {tuple(w)} if w else set()
 
 
+def test_near_pairs_of_a_large_group(spark, monkeypatch):
+    monkeypatch.setattr(minhash, "CELL", 64)  # buckets of the group are dealt into cells
+    rows, w = [(1, None), (2, ""), (3, " \n"), (4, "\t")], prose(21, 120).split()
+    for k in range(300):  # near copies that drift from each other
+        if k % 12 == 0:
+            w[(11 * k) % 120] = f"x{k}"
+        rows.append((10 + k, " ".join([*w, f"y{k}"])))
+    rows += [(1000 + k, rows[4 + 7 * k][1]) for k in range(20)]  # equal texts
+    rows += [(10, prose(22, 80)), (11, prose(22, 80) + " z"), (2000, prose(22, 80) + " end")]  # other texts of ids 10 and 11
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    rep = {}
+    for i, t in rows:
+        rep[t or ""] = min(i, rep.get(t or "", i))
+    members = {(r["doc_id"], r["rep"]) for r in minhash.distinct_texts(docs)[1].collect()}
+    assert members == {(i, rep[t or ""]) for i, t in rows}
+    s, want = [(i, shingle_set(t)) for t, i in rep.items()], {}
+    for n, (i, x) in enumerate(s):
+        for j, y in s[:n]:
+            if i != j and x and y and 4 * len(x & y) >= 3 * len(x | y):
+                k = min(i, j), max(i, j)
+                want[k] = max(want.get(k, 0), len(x & y) / len(x | y))
+    got = minhash.near_pairs(docs).collect()
+    assert len(got) == len(want) > 8000
+    assert {(r["a"], r["b"]): r["jaccard"] for r in got} == pytest.approx(want)
+
+
 def join_brute(rows):
     s = {i: shingle_set(t) for i, t in rows}
     top = {i: i for i in s}
