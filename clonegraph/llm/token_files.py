@@ -56,7 +56,11 @@ def decode(control: bytes, data: bytes, n: int) -> np.ndarray:
 
 
 class Ids:
-    """Ids of texts as little-endian bytes, from the tokenizers library, pre-token by pre-token (it never merges across them)."""
+    """Ids of texts as little-endian bytes, as the tokenizers library gives them for the whole text.
+
+    Texts are cut at the tokenizer's added tokens, which the library takes out first. What lies between is encoded
+    pre-token by pre-token (the library never merges across them) and remembered.
+    """
 
     def __init__(self, model: str):
         from clonegraph import _tokenizer_assets
@@ -64,6 +68,9 @@ class Ids:
         from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_str(model)
+        added = self.tokenizer.get_added_tokens_decoder()
+        # a token that takes white space or asks for word borders is left to the library, with the whole text
+        self.whole = Tokenizer.from_str(model) if any(t.lstrip or t.rstrip or t.single_word for t in added.values()) else None
         self.tokenizer.encode_special_tokens = True
         # pieces come split and are remembered here, so the library needs neither its own pattern nor its cache
         self.tokenizer.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
@@ -71,14 +78,30 @@ class Ids:
         self.code = id_code(self.tokenizer.get_vocab_size())
         self.split = regex.compile(_tokenizer_assets.PATTERN).findall
         self.known = Recent(self.piece, REMEMBERED)
+        self.added = {t.content: struct.pack("<" + self.code, i) for i, t in added.items()}
+        # where several begin at one place the library takes the longest
+        self.cut = regex.compile("|".join(map(regex.escape, sorted(self.added, key=len, reverse=True)))) if self.added else None
 
     def piece(self, piece: str) -> bytes:
         ids = self.tokenizer.encode(piece, add_special_tokens=False).ids
         return struct.pack(f"<{len(ids)}{self.code}", *ids)
 
     def of(self, text: str) -> bytes:
+        if self.cut and self.cut.search(text):
+            return self.around(text)
         return b"".join(map(self.known.__getitem__, self.split(text)))
 
+    def around(self, text: str) -> bytes:
+        """Ids of a text that holds added tokens."""
+        if self.whole:
+            ids = self.whole.encode(text, add_special_tokens=False).ids
+            return struct.pack(f"<{len(ids)}{self.code}", *ids)
+        out, at = [], 0
+        for m in self.cut.finditer(text):
+            out += [*map(self.known.__getitem__, self.split(text[at : m.start()])), self.added[m[0]]]
+            at = m.end()
+        return b"".join([*out, *map(self.known.__getitem__, self.split(text[at:]))])
+
 
 def id_code(vocabulary: int) -> str:
     """How ids are kept before they are ranked: 16 bits where they suffice."""

@@ -136,6 +136,28 @@ def test_token_files(docs, none):
     assert token_files.digest(none, path).count() == 0
 
 
+@pytest.mark.parametrize("flags", [{}, {"rstrip": True}, {"lstrip": True}, {"single_word": True}])
+def test_token_files_take_added_tokens_as_the_library_does(spark, tmp_path, flags):
+    from tokenizers import Tokenizer
+
+    path = queries.tokenizer_path(queries.TOKEN_FILE)
+    if flags:
+        with open(path, encoding="utf-8") as f:
+            model = json.load(f)
+        model["added_tokens"][0] |= flags
+        path = str(tmp_path / "model.json")
+        with open(path, "w", encoding="utf-8") as f:
+            json.dump(model, f)
+    t = Tokenizer.from_file(path)
+    end = "<|endoftext|>"
+    texts = [f"x {end} y", end, f"{end}{end} {end}", f"a  {end}  b\n\n{end}\n c", f"word{end}word", f"<|{end}|> <|endoftext |>", f"é😀{end}😀 ", "plain text", None]
+    got, start = by_id(token_files.digest(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), path)), 0
+    for i, text in enumerate(texts):
+        ids = np.array([*t.encode(text or "", add_special_tokens=False).ids, 0], "<u4")
+        assert (got[i]["start"], got[i]["n_tokens"], got[i]["ids_crc32"]) == (start, len(ids), zlib.crc32(ids.tobytes()))
+        start += len(ids)
+
+
 @pytest.mark.parametrize("n", [0, 1, 3, 4, 1000])
 def test_byte_code(n):
     x = np.random.default_rng(n).integers(0, 1 << np.random.default_rng(n).integers(1, 33, n), n).astype(np.uint32) if n else np.zeros(0, np.uint32)
