@@ -37,7 +37,7 @@ def truth_planted(spark, d):
     return truth.planted(read(spark, d, "benchmark"), read(spark, d, "documents"))
 
 
-# --- every tenth document against all others, by the full method ---
+# --- every document against all others, by the full method; the SQL still takes every tenth document as a target (REPLY_r01.md) ---
 
 SELF = f"{P.DB}, tb AS (SELECT * FROM db WHERE fn_id % 10 = 0), {P.DE}, te AS (SELECT * FROM de WHERE fn_id % 10 = 0), {P.PAIRS.replace('WHERE s.form', 'WHERE s.fn_id <> t.fn_id AND s.form')}, {P.LINKS}, {P.SIZE}, {P.SIMS}"
 LIB = "lib AS (SELECT doc_id AS ft, lang AS lib FROM documents WHERE doc_id % 10 = 0), universe AS (SELECT lib, count(*) * ((SELECT count(*) FROM documents) - 1) AS total FROM lib GROUP BY 1)"
@@ -47,22 +47,20 @@ ALIGNED = f"""WITH {SELF}, {TRUTH}, {LIB}, aligned AS MATERIALIZED (SELECT lib,
 
 
 def self_search(spark: SparkSession, d: str, level: str | None = None) -> DataFrame:
-    """(ft, fs, score) of every tenth document against all others; by form, or by normal form at a level."""
+    """(ft, fs, score) of every document against all others; by form, or by normal form at a level."""
     b = P.doc_blocks(spark, d)
     key = "form"
     if level:
         b, key = clones.normal_form(b, level), "norm"
     e = graphs.text_edges(b)
-    t = b.where("fn_id % 10 = 0")
-    te = graphs.text_edges(t)
-    pairs = materialize(clones.equal_pairs(t, b, key).where("ft <> fs"))
-    links = subgraph.pair_links(pairs, te, e)
-    return ranking.coverage(pairs, links, graphs.functions(t, te)).select("ft", "fs", F.col("sim").alias("score"))
+    pairs = materialize(clones.equal_pairs(b, b, key).where("ft <> fs"))
+    links = subgraph.pair_links(pairs, e, e)
+    return ranking.coverage(pairs, links, graphs.functions(b, e)).select("ft", "fs", F.col("sim").alias("score"))
 
 
 def libraries(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
     docs = read(spark, d, "documents")
-    lib = docs.where("doc_id % 10 = 0").select(F.col("doc_id").alias("ft"), F.col("lang").alias("lib"))
+    lib = docs.select(F.col("doc_id").alias("ft"), F.col("lang").alias("lib"))
     n = docs.count()
     return lib, lib.groupBy("lib").agg((F.count("*") * (n - 1)).alias("total"))
 
@@ -70,7 +68,7 @@ def libraries(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
 def aligned(spark: SparkSession, d: str, scored: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     lib, universe = libraries(spark, d)
     scored = self_search(spark, d) if scored is None else scored
-    return materialize(metrics.align(scored, near_copies(spark, d).where("ft % 10 = 0"), lib)), universe
+    return materialize(metrics.align(scored, near_copies(spark, d), lib)), universe
 
 
 AUROC = "SELECT lib, round(sum(p * (below + n / 2)) / nullif(sum(p) * sum(n), 0), 6) AS auroc FROM (SELECT *, coalesce(sum(n) OVER (PARTITION BY lib ORDER BY score ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS below FROM steps) GROUP BY lib"
@@ -257,15 +255,30 @@ PRECISION = f"""WITH {P.DB}, {", ".join(f"h{i} AS (SELECT fn_id, md5(array_to_st
     samples AS MATERIALIZED (SELECT unit, level, round(avg(CASE WHEN t.ft IS NULL THEN 0 ELSE 1 END), 6) AS precision FROM hits JOIN m ON m.fn_id = hits.ft LEFT JOIN truth t ON t.ft = hits.ft AND t.fs = hits.fs GROUP BY 1, 2)"""
 
 
+def hash_hits(blocks: DataFrame, true: DataFrame) -> DataFrame:
+    """(ft, n, good): documents that share a strong hash of a block with ft, and those of them that are true clones.
+
+    Documents with the same shared hashes are one class, and classes are met instead of documents.
+    """
+    h = blocks.select("fn_id", F.md5("norm").alias("h")).distinct()
+    shared = h.groupBy("h").agg(F.count("*").alias("m")).where("m > 1").select("h")
+    own = h.join(shared, "h").groupBy("fn_id").agg(F.sort_array(F.collect_list("h")).alias("hs"))
+    own = materialize(own.withColumn("c", F.md5(F.array_join("hs", ""))))
+    classes = own.groupBy("c").agg(F.count("*").alias("m"), F.first("hs").alias("hs")).select("c", "m", F.explode("hs").alias("h"))
+    met = classes.select("c", "h").join(classes.select(F.col("c").alias("o"), "m", "h"), "h").select("c", "o", "m").distinct().groupBy("c").agg((F.sum("m") - 1).alias("n"))
+    side = lambda i, x: own.select(F.col("fn_id").alias(i), F.col("hs").alias(x))
+    good = true.join(side("ft", "x"), "ft").join(side("fs", "y"), "fs").where(F.arrays_overlap("x", "y")).groupBy("ft").agg(F.count("*").alias("good"))
+    return own.join(met, "c").select(F.col("fn_id").alias("ft"), "n").join(good, "ft", "left").select("ft", "n", F.coalesce("good", F.lit(0)).alias("good"))
+
+
 def precisions(spark: SparkSession, d: str) -> DataFrame:
-    """(unit, level, precision): strong-hash clones of every tenth document's blocks, by source and level."""
+    """(unit, level, precision): strong-hash clones of all documents' blocks, by source and level."""
     docs = read(spark, d, "documents").select(F.col("doc_id").alias("ft"), F.col("source").alias("unit"))
-    true = materialize(near_copies(spark, d).select("ft", "fs", F.lit(1).alias("t")))
+    true = materialize(near_copies(spark, d).select("ft", "fs"))
     out = None
     for level in ("none", "specific", "type", "root"):
-        b = clones.normal_form(P.doc_blocks(spark, d), level)
-        got = clones.equal_pairs(b.where("fn_id % 10 = 0"), b, F.md5("norm")).where("ft <> fs").select("ft", "fs").distinct()
-        one = got.join(docs, "ft").join(true, ["ft", "fs"], "left").groupBy("unit").agg(F.round(F.avg(F.coalesce("t", F.lit(0))), 6).alias("precision")).select("unit", F.lit(level).alias("level"), "precision")
+        got = hash_hits(clones.normal_form(P.doc_blocks(spark, d), level), true)
+        one = got.join(docs, "ft").groupBy("unit").agg(F.round(F.sum("good") / F.sum("n"), 6).alias("precision")).select("unit", F.lit(level).alias("level"), "precision")
         out = one if out is None else out.unionByName(one)
     return materialize(out)
 

@@ -61,11 +61,11 @@ def w_inexact(spark, d):
 
 
 def methods(spark: SparkSession, d: str) -> dict[str, DataFrame]:
-    """Scores of every approach for every tenth document against all others."""
+    """Scores of every approach for every document against all others."""
     b = materialize(P.normed(P.doc_blocks(spark, d)))
     e = materialize(graphs.text_edges(b))
     s = BL.Graphs(b, e)
-    t = BL.Graphs(b.where("fn_id % 10 = 0"), e.where("fn_id % 10 = 0"))
+    t = s
     n = read(spark, d, "documents").count()
     out = {"full": M.self_search(spark, d)}
     out |= {name: BL.by_features(name, t, s, n) for name in BL.FEATURES}
@@ -77,7 +77,7 @@ def methods(spark: SparkSession, d: str) -> dict[str, DataFrame]:
 def w_benchmark(spark, d):
     """(method, lib, auroc, aupr, map10) of the full method and all twelve baselines."""
     lib, universe = M.libraries(spark, d)
-    true = materialize(M.near_copies(spark, d).where("ft % 10 = 0"))
+    true = materialize(M.near_copies(spark, d))
     out = None
     for name, scored in methods(spark, d).items():
         a = materialize(metrics.align(scored, true, lib))
