@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from ..functions import hyperplanes
 from ..functions import text as T
+from ..plans.storage import materialize
 
 
 @dataclass
@@ -202,12 +203,30 @@ def tracelets(g: Graphs) -> DataFrame:
 
 
 def tracelet(targets: Graphs, repo: Graphs, least: float = 0.8) -> DataFrame:
-    """Share of a target's tracelets with an aligned one: edit similarity at the threshold, candidates by length and first letters."""
-    key = lambda x: x.withColumn("n", F.length("code")).withColumn("k", F.substring("code", 1, 2))
-    t = key(tracelets(targets)).distinct().select(F.col("fn_id").alias("ft"), F.col("code").alias("x"), F.col("n").alias("nx"), "k")
-    s = key(tracelets(repo)).distinct().select(F.col("fn_id").alias("fs"), F.col("code").alias("y"), F.col("n").alias("ny"), "k")
-    longest = F.greatest("nx", "ny")
-    near = t.join(s, "k").where((F.col("nx") >= least * F.col("ny")) & (F.col("ny") >= least * F.col("nx")) & (1 - F.levenshtein("x", "y") / longest >= least))
+    """Share of a target's tracelets with an aligned one: edit similarity at the threshold.
+
+    Codes of lengths n and m align within d = (1 - least) * max(n, m) edits. A repository code of m letters is cut into one
+    piece more than the most edits it may take; with d edits one piece is untouched and shifted by d places at most, so a
+    target code holds it there. Codes stand for all functions that have them, so each two codes are compared once.
+    """
+    t = tracelets(targets).distinct().select(F.col("fn_id").alias("ft"), F.col("code").alias("x"))
+    s = tracelets(repo).distinct().select(F.col("fn_id").alias("fs"), F.col("code").alias("y"))
+    # rounding must not lose a length or an edit
+    edits = lambda m: F.floor((1 - least) * m / least + 1e-9).cast("int")
+    codes = s.select("y").distinct().withColumn("m", F.length("y")).withColumn("d", edits(F.col("m")))
+    cut = lambda i: F.floor(i * F.col("m") / (F.col("d") + 1)).cast("int")
+    pieces = F.transform(F.sequence(F.lit(0), "d"), lambda i: F.struct(cut(i).alias("at"), F.substring(F.col("y"), cut(i) + 1, cut(i + 1) - cut(i)).alias("piece")))
+    held = materialize(codes.select("y", "m", "d", F.explode(pieces).alias("p")).select("y", "m", "d", "p.*"))
+    own = t.select("x").distinct().withColumn("n", F.length("x"))
+    near_length = lambda: (F.col("n") >= least * F.col("m") - 1e-9) & (F.col("m") >= least * F.col("n") - 1e-9)
+    # where a code of each length looks for pieces, and how long they are
+    looks = held.select("m", "d", "at", F.length("piece").alias("w")).distinct()
+    spots = own.select("n").distinct().join(looks, near_length())
+    spots = spots.select("n", "m", "at", "w", F.explode(F.sequence(F.greatest(F.lit(0), F.col("at") - F.col("d")), F.col("at") + F.col("d"))).alias("o")).where(F.col("o") + F.col("w") <= F.col("n"))
+    seen = own.join(spots, "n").select("x", "m", "at", F.expr("substring(x, o + 1, w)").alias("piece")).distinct()
+    met = seen.join(held.select("y", "m", "at", "piece"), ["m", "at", "piece"]).select("x", "y").distinct()
+    alike = met.where(1 - F.levenshtein("x", "y") / F.greatest(F.length("x"), F.length("y")) >= least)
+    near = t.join(alike, "x").join(s, "y")
     total = t.groupBy("ft").agg(F.count("*").alias("m"))
     return near.select("ft", "fs", "x").distinct().groupBy("ft", "fs").agg(F.count("*").alias("n")).join(total, "ft").select("ft", "fs", F.round(F.col("n") / F.col("m"), 6).alias("score"))
 
