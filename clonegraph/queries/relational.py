@@ -341,5 +341,5 @@ def udtf_prefixes(spark, d):
                 yield i, sig[: i * step]
 
     spark.udtf.register("cg_prefixes", udtf(Prefixes, returnType="level int, prefix string"))
-    read(spark, d, "orders").where("o_orderkey % 50 = 0").select("o_orderkey", F.md5(F.col("o_orderkey").cast("string")).alias("sig")).createOrReplaceTempView("cg_orders")
+    read(spark, d, "orders").select("o_orderkey", F.md5(F.col("o_orderkey").cast("string")).alias("sig")).createOrReplaceTempView("cg_orders")
     return spark.sql("SELECT o_orderkey, level, prefix FROM cg_orders, LATERAL cg_prefixes(sig, 2)")

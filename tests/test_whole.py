@@ -30,6 +30,12 @@ def test_measures_take_all_documents_as_targets(spark, sf, name):
     assert rows(e.queries()[name](spark, sf).collect()) == rows(whole(name, sf))
 
 
+def test_table_function_takes_all_orders(spark, sf):
+    import __spark_entry__ as e
+
+    assert rows(e.queries()["udtf_prefixes"](spark, sf).collect()) == rows(whole("udtf_prefixes", sf))
+
+
 def test_tracelet_query_aligns_all_pairs(spark, sf):
     import __spark_entry__ as e
 
