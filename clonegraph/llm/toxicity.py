@@ -1,7 +1,7 @@
 """Toxicity by maximum-scoring segments.
 
 Words (runs of bytes other than white space and ASCII punctuation, A-Z lower-cased) get log-odds of
-toxic against clean documents under Dirichlet priors that are proportional to the corpus. A drift
+toxic against clean documents under Dirichlet priors that are proportional to the training sample. A drift
 makes the mean score negative. A linear scan of each text finds every maximal scoring segment
 (each one a passage that no extension or cut improves); a segment's extreme-value p follows from
 its score, the text's length and the root of the score distribution on clean documents. A logistic
