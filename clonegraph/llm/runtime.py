@@ -16,12 +16,14 @@ from pyspark.sql import types as T
 def scratch_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share.
 
-    It is read from the session (``spark.checkpoint.dir``); only where none is set, as in
-    tests on one machine, a temporary folder is set as the checkpoint folder.
+    It is read from the session (``spark.checkpoint.dir``); only where none is set and all runs on
+    one machine, as in tests, a temporary folder is set as the checkpoint folder.
     """
     sc = spark.sparkContext
     base = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not base:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir is not set: the cluster needs a folder that all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="clonegraph-"))
         base = sc.getCheckpointDir()
     return base.rstrip("/")
@@ -31,7 +33,7 @@ def materialize(df: DataFrame, *by: str) -> DataFrame:
     """Writes ``df`` as Parquet in the shared folder and reads it back: lineage is cut, lost executors cost nothing."""
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/clonegraph-{uuid.uuid4().hex}"
-    out = df.write
+    out = df.write.option("compression", "zstd")
     if by:
         out = out.partitionBy(*by)
     out.parquet(path)
