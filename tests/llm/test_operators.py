@@ -65,6 +65,72 @@ def test_secrets(spark):
     assert secrets.scan(df).where("doc_id = 1").select(F.size("secret_spans")).first()[0] == len(secrets.find(text))
 
 
+def der(tag, body):
+    n = len(body)
+    return bytes([tag]) + (bytes([n]) if n < 128 else bytes([0x80 | -(-n.bit_length() // 8)]) + n.to_bytes(-(-n.bit_length() // 8), "big")) + body
+
+
+def field(x):
+    return len(x).to_bytes(4, "big") + x
+
+
+def openssh(junk=b"", check=b"abcd", pad=True):
+    pub = field(b"ssh-ed25519") + field(bytes(range(32)))
+    inner = check + b"abcd" + pub + field(bytes(64)) + field(b"me@here")
+    inner += bytes(range(1, 1 + -len(inner) % 8)) if pad else bytes(-len(inner) % 8)
+    return b"openssh-key-v1\0" + field(b"none") + field(b"none") + field(b"") + (1).to_bytes(4, "big") + field(pub) + field(inner) + junk
+
+
+def pem(label, data, head="", width=64):
+    b = base64.b64encode(data).decode()
+    return f"-----BEGIN {label}-----\n{head}" + "\n".join(b[i : i + width] for i in range(0, len(b), width)) + f"\n-----END {label}-----"
+
+
+def test_secrets_of_any_length_and_depth():
+    found = lambda t: [(k, t[a:b]) for k, a, b in secrets.find(t) if k in secrets.KINDS[3:]]
+    big = der(0x30, der(2, b"\0") + der(4, bytes(range(256)) * 80))  # over 20,000 characters of base64
+    assert len(pem("PRIVATE KEY", big)) > 27000
+    for label in ("PRIVATE KEY", "X" * 60 + " PRIVATE KEY"):
+        assert ("pem", pem(label, big)) in found("a " + pem(label, big) + " b")
+    deep = der(2, bytes(30))
+    for _ in range(3000):
+        deep = der(0x30, deep)
+    assert secrets.key_der(deep) == len(deep) and not secrets.key_der(deep[:-1]) and not secrets.der_ok(deep + b"\x02")
+    assert ("pem", pem("KEY", deep)) in found(pem("KEY", deep))
+    # containers: every length inside is parsed
+    assert secrets.is_key(openssh()) and ("pem", pem("OPENSSH PRIVATE KEY", openssh())) in found(pem("OPENSSH PRIVATE KEY", openssh()))
+    three = b"openssh-key-v1\0" + field(b"none") + field(b"none") + field(b"") + b"junkjunk"
+    assert not any(map(secrets.is_key, (openssh(b"x"), openssh(check=b"abce"), openssh(pad=False), three, openssh()[:-1])))
+    # headers that name a cipher
+    head = "Proc-Type: 4,ENCRYPTED\nDEK-Info: AES-128-CBC,00112233445566778899AABBCCDDEEFF\n\n"
+    assert found(pem("RSA PRIVATE KEY", bytes(range(48)), head)) and not found(pem("RSA PRIVATE KEY", bytes(range(47)), head)) and not found(pem("RSA PRIVATE KEY", bytes(range(48))))
+    # a mark without its end, and ends of another label
+    odd = "-----BEGIN A-----\n" * 50 + pem("A", big).replace("END A", "END B")
+    assert [k for k, _ in found(odd)] == ["base64"]
+    # wrapped, glued before and behind, in hex
+    small = der(0x30, der(2, b"\0") + der(0x30, der(6, bytes(3))) + der(4, bytes(range(34))))
+    b = base64.b64encode(small).decode()
+    assert found("key/" + b) == [("base64", b)] and found("x" + b + "\nword") == [("base64", b)]
+    long = base64.b64encode(big).decode()
+    wrapped = "\n".join(long[i : i + 76] for i in range(0, len(long), 76))
+    assert found("see:\n" + wrapped + "\nthe end") == [("base64", wrapped)]
+    assert found("ab" + small.hex() + "30") == [("hexkey", small.hex())] and found("0" + small.hex().upper() + " ") == [("hexkey", small.hex().upper())]
+    blob = field(b"ssh-rsa") + field(b"\1\0\1") + field(bytes(range(1, 200)))
+    assert found("path/" + base64.b64encode(blob).decode() + "/more") == [("base64", base64.b64encode(blob).decode())]
+    assert not found(base64.b64encode(np.random.default_rng(0).bytes(20000)).decode()) and not found("M" * 5000) and not found("30" * 5000)
+
+
+def test_secrets_keep_rows_ids_and_columns(spark):
+    text = "token = abcdef123 " + "word " * 60000 + "password: hunter2222"
+    df = spark.createDataFrame([(1, text, "x"), (1, text, "x"), (None, "secret=abcdefgh", "y"), (2, None, None)], "doc_id long, text string, secret_spans string")
+    got = secrets.scan(df)
+    assert got.columns == ["doc_id", "text", "secret_spans"] and got.count() == 4
+    rows = sorted(((r["doc_id"] or 0), r["n_assign"]) for r in secrets.digest(df).collect())
+    assert rows == [(0, 1), (1, 2), (1, 2), (2, 0)]
+    assert secrets.digest(df.limit(0)).count() == 0 and secrets.scan(df.limit(0)).count() == 0 and secrets.redact(df.limit(0)).count() == 0
+    assert sorted(str(r["text"])[:9] for r in secrets.redact(df).collect()) == ["None", "[SECRET]", "[SECRET] ", "[SECRET] "]
+
+
 def dedup_brute(rows):
     seen, out = set(), {}
     for i, t in rows:
@@ -122,12 +188,40 @@ def test_mix(docs, none):
     assert mixing.take(none).count() == 0
 
 
+def test_token_files_decode_from_the_files_alone(spark, docs, tmp_path):
+    from tokenizers import Tokenizer
+
+    path = queries.tokenizer_path(queries.TOKEN_FILE)
+    t = Tokenizer.from_file(path)
+    with open(path, encoding="utf-8") as f:
+        token_files.write(docs, f.read(), t.get_vocab_size(), str(tmp_path / "files"))
+    got = by_id(token_files.read_back(spark.read.parquet(str(tmp_path / "files"))))
+    assert {i: np.frombuffer(r["ids"], "<u4").tolist() for i, r in got.items()} == {i: [*t.encode(x or "", add_special_tokens=False).ids, 0] for i, x in ROWS}
+
+
+def test_ids_of_hostile_texts_and_windows(monkeypatch):
+    from tokenizers import Tokenizer
+
+    path = queries.tokenizer_path(queries.TOKEN_FILE)
+    with open(path, encoding="utf-8") as f:
+        model = f.read()
+    t, ids, r = Tokenizer.from_str(model), token_files.Ids(model), random.Random(8)
+    parts = ["'", "'s", "'re", "'ll", "'v", "'S", "s", "t", " ", "  ", "\n", "\t", "\r", "\x0b", "\x1c", "\x85", "\xa0", "\u2003", "\u200b", "a", "B", "é", "ß", "中", "1", "½", "٣", "!", "?", "😀", "\u0301", "ſ", "\x00", "<|endoftext|>"]
+    texts = ["".join(r.choice(parts) for _ in range(r.randrange(14))) for _ in range(4000)] + ["", "a" * 900, " " * 700, "!'s" * 300, "x" * 100 + " we'll go" * 60]
+    want = [[*t.encode(x, add_special_tokens=False).ids, 0] for x in texts]
+    for limit, slots in ((1 << 21, 1 << 22), (60, 1 << 22), (1 << 21, 16)):  # whole, in windows, with next to no memory
+        monkeypatch.setattr(token_files, "LIMIT", limit)
+        monkeypatch.setattr(token_files, "SLOTS", slots)
+        ids.memory = token_files.Memory(ids.kind)
+        got, size = ids.of(texts, 0)
+        assert [x.tolist() for x in np.split(got, np.cumsum(size)[:-1])] == want
+
+
 def test_token_files(docs, none):
     from tokenizers import Tokenizer
 
     path = queries.tokenizer_path(queries.TOKEN_FILE)
     t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True
     got, start = by_id(token_files.digest(docs, path)), 0
     for i, text in ROWS:
         ids = np.array([*t.encode(text or "", add_special_tokens=False).ids, 0], "<u4")
