@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -76,6 +77,42 @@ def shape(code: Column) -> Column:
     return F.element_at(F.array(*[F.lit(c) for c in CANONICAL]), code.cast("int") + 1)
 
 
+def connected_sets(g: Graphs, k: int) -> DataFrame:
+    """(fn_id, vs): the connected sets of k distinct blocks, each grown by a neighbour from the sets of k - 1."""
+    e = g.edges.where("src <> dst").select("fn_id", "src", "dst")
+    und = materialize(e.select("fn_id", F.col("src").alias("u"), F.col("dst").alias("v")).unionByName(e.select("fn_id", F.col("dst").alias("u"), F.col("src").alias("v"))).distinct())
+    sets = und.where("u < v").select("fn_id", F.array("u", "v").alias("vs"))
+    for _ in range(k - 2):
+        grown = sets.select("fn_id", "vs", F.explode("vs").alias("u")).join(und, ["fn_id", "u"]).where(~F.array_contains("vs", F.col("v")))
+        sets = materialize(grown.select("fn_id", F.array_sort(F.concat("vs", F.array("v"))).alias("vs")).distinct())
+    return sets
+
+
+def canonical_of(code: int, k: int) -> int:
+    """The least code over all orders of k vertices; bit i * k + j is the edge from the i-th to the j-th."""
+    from itertools import permutations
+
+    edges = [(i, j) for i in range(k) for j in range(k) if code >> (i * k + j) & 1]
+    return min(sum(1 << (to[i] * k + to[j]) for i, j in edges) for to in permutations(range(k)))
+
+
+def graphlet_of(g: Graphs, k: int) -> DataFrame:
+    """Counts of connected shapes of k blocks (3 to 5), by canonical form; a worker finds each code's form once."""
+    sets = connected_sets(g, k)
+    ends = [(i, j) for i in range(k) for j in range(k) if i != j]
+    spots = F.explode(F.array(*[F.struct(F.col("vs")[i].alias("src"), F.col("vs")[j].alias("dst"), F.lit(1 << (i * k + j)).alias("bit")) for i, j in ends]))
+    e = g.edges.select("fn_id", "src", "dst").distinct()
+    coded = sets.select("fn_id", "vs", spots.alias("s")).select("fn_id", "vs", "s.*").join(e, ["fn_id", "src", "dst"]).groupBy("fn_id", "vs").agg(F.sum("bit").alias("code"))
+    counted = coded.groupBy("fn_id", "code").agg(F.count("*").alias("w"))
+
+    @F.pandas_udf("long")
+    def form(codes: pd.Series) -> pd.Series:
+        known = {c: canonical_of(int(c), k) for c in codes.unique()}
+        return codes.map(known)
+
+    return counted.select("fn_id", F.concat(F.lit(f"t{k}:"), form("code").cast("string")).alias("feature"), "w").groupBy("fn_id", "feature").agg(F.sum("w").alias("w"))
+
+
 def graphlet(g: Graphs) -> DataFrame:
     """Counts of connected three-block shapes."""
     return paths(g).groupBy("fn_id", F.concat(F.lit("t:"), shape(F.col("code")).cast("string")).alias("feature")).agg(F.count("*").alias("w"))

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import text as T
+from ..plans.choose import BROADCAST_ROWS
+from .joins import small_side
 
 
 def normal_form(blocks: DataFrame, level: str = "specific") -> DataFrame:
@@ -14,11 +16,12 @@ def normal_form(blocks: DataFrame, level: str = "specific") -> DataFrame:
 
 
 def equal_pairs(targets: DataFrame, repo: DataFrame, key: Column | str) -> DataFrame:
-    """Pairs (ft, bt, fs, bs) of blocks with equal, non-empty keys: one equi-join, hot keys left to AQE."""
+    """Pairs (ft, bt, fs, bs) of blocks with equal, non-empty keys. The targets are broadcast if they are counted to be few;
+    else both sides are shuffled and hot keys are left to AQE."""
     key = F.col(key) if isinstance(key, str) else key
     t = targets.select(F.col("fn_id").alias("ft"), F.col("block_id").alias("bt"), key.alias("k"))
     s = repo.select(F.col("fn_id").alias("fs"), F.col("block_id").alias("bs"), key.alias("k"))
-    return t.join(s.where("k <> ''"), "k").select("ft", "bt", "fs", "bs")
+    return small_side(s.where("k <> ''"), t, ["k"], BROADCAST_ROWS).select("ft", "bt", "fs", "bs")
 
 
 def weights(blocks: DataFrame, families=T.FAMILIES, n=(2,)) -> DataFrame:
@@ -46,6 +49,23 @@ def cosines(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:
     return pairs.join(cos, ["a", "b"], "left").withColumn("cos", F.coalesce("cos", F.lit(0.0)))
 
 
+def cosine_candidates(left: DataFrame, right: DataFrame, tau: float) -> DataFrame:
+    """(a, b) of all bags (block_id, feature, w) that can reach the cosine: an equi-join on prefixes, none is lost.
+
+    Features have one order, rarest first. What follows a bag's prefix has less than ``tau`` of its norm, so two bags that
+    share nothing in both prefixes stay below ``tau``; common features are in few prefixes.
+    """
+    df = right.groupBy("feature").agg(F.count("*").alias("df"))
+
+    def prefix(bags: DataFrame, name: str) -> DataFrame:
+        w = Window.partitionBy("block_id").orderBy(F.desc("df"), F.desc("feature")).rowsBetween(Window.unboundedPreceding, 0)
+        placed = bags.join(df, "feature").withColumn("tail", F.sum(F.col("w") * F.col("w")).over(w))
+        whole = norms(bags)
+        return placed.join(whole, "block_id").where(F.col("tail") >= tau * tau * F.col("n2") * (1 - 1e-5)).select(F.col("block_id").alias(name), "feature")
+
+    return prefix(left, "a").join(prefix(right, "b"), "feature").select("a", "b").distinct()
+
+
 def angle(cos: Column) -> Column:
     return F.acos(F.least(F.lit(1.0), F.greatest(F.lit(-1.0), cos)))
 

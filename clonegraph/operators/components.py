@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.storage import materialize
+from ..plans.storage import discard, materialize
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -22,7 +22,9 @@ def components(links: DataFrame) -> DataFrame:
         big = both.join(low, "u").where("v > u").select(F.col("m").alias("a"), F.col("v").alias("b")).distinct()
         low = big.groupBy("b").agg(F.min("a").alias("m"))
         rest = big.join(low, "b").where("a <> m").select(F.col("m").alias("a"), F.col("a").alias("b"))
-        e = materialize(rest.unionByName(low.select(F.col("m").alias("a"), "b")).distinct())
+        new = materialize(rest.unionByName(low.select(F.col("m").alias("a"), "b")).distinct())
+        discard(e)
+        e = new
         now = e.agg(F.count("*"), F.sum(F.xxhash64("a", "b") % 1000003), F.sum(F.xxhash64("b", "a") % 998244353)).first()
         if now == before:
             return e.select(F.col("b").alias("node"), F.col("a").alias("root")).unionByName(e.select(F.col("a").alias("node"), F.col("a").alias("root")).distinct())

@@ -71,6 +71,18 @@ def candidates(located: DataFrame, points: DataFrame, limit: int | None = None)
     return found.withColumn("n", F.row_number().over(Window.partitionBy("q").orderBy("id"))).where(F.col("n") <= limit).drop("n")
 
 
+def nearest(queries: DataFrame, all_counts: DataFrame, points: DataFrame, levels: list[Level], want: int) -> DataFrame:
+    """(tree, q, id): for each query (tree, id, sig) the points of its deepest node that holds ``want`` or more, else of its root.
+
+    The search starts at the leaf and widens level by level; points are read at the level where it stops only.
+    """
+    own = prefixes(queries, levels).join(all_counts, KEY)
+    first = F.when(F.col("cnt") >= want, F.col("level")).otherwise(2 * len(levels) - F.col("level"))  # deepest that has enough, else widest
+    stop = own.groupBy("tree", "id").agg(F.min_by(F.struct("level", "prefix"), first).alias("p"))
+    at = stop.select("tree", F.col("id").alias("q"), "p.level", "p.prefix")
+    return at.join(prefixes(points, levels), KEY).select("tree", "q", "id")
+
+
 def insert(old_counts: DataFrame, old_postings: DataFrame, old_points: DataFrame, batch: DataFrame, levels: list[Level], cap: int) -> tuple[DataFrame, DataFrame]:
     """Counts and postings after a batch. Old points are hashed again nowhere; only postings of buckets that passed
     the cap move, and only batch points and those are placed anew."""

@@ -17,7 +17,8 @@ ID_BASE = 1_000_000
 
 
 def block_id(fn: Column, pos: Column) -> Column:
-    return (fn * ID_BASE + pos).cast("long")
+    """Fails aloud, rather than give an id twice, for a function of a million blocks or an id that does not fit."""
+    return F.when(pos < ID_BASE, fn.cast("long") * ID_BASE + pos).otherwise(F.raise_error(F.lit("a function has a million blocks or more"))).cast("long")
 
 
 def text_blocks(df: DataFrame, id_col: str, text_col: str = "text", unit: str = "sentence") -> DataFrame:
@@ -39,15 +40,21 @@ def from_benchmark(df: DataFrame, unit: str = "sentence") -> DataFrame:
 
 
 def text_edges(blocks: DataFrame) -> DataFrame:
-    """Fall-through, first-of-line to first of the next line, and a repeated block back to its first occurrence."""
-    by_fn = Window.partitionBy("fn_id").orderBy("pos")
-    fall = blocks.select("fn_id", F.col("block_id").alias("src"), F.lead("block_id").over(by_fn).alias("dst"), F.lit("fall").alias("kind"))
-    heads = blocks.groupBy("fn_id", "line").agg(F.min("block_id").alias("src"))
-    header = heads.select("fn_id", "src", F.lead("src").over(Window.partitionBy("fn_id").orderBy("line")).alias("dst"), F.lit("header").alias("kind"))
-    first = F.min("block_id").over(Window.partitionBy("fn_id", "form"))
-    loop = blocks.select("fn_id", F.col("block_id").alias("src"), first.alias("dst"), F.lit("loop").alias("kind")).where("dst < src")
-    both = fall.unionByName(header).unionByName(loop).where("dst is not null")
-    return both.groupBy("fn_id", "src", "dst").agg(F.min("kind").alias("kind"))
+    """Fall-through, first-of-line to first of the next line, and a repeated block back to its first occurrence.
+
+    One shuffle by function: all windows share it, and the three kinds of a block's edges are told apart within its row.
+    """
+    by_fn, back = Window.partitionBy("fn_id").orderBy("pos"), Window.partitionBy("fn_id").orderBy(F.desc("pos"))
+    lines = blocks.select("fn_id", "block_id", "pos", "line", "form").repartition("fn_id")
+    lines = lines.withColumn("fall", F.lead("block_id").over(by_fn)).withColumn("head", F.when(F.lag("line").over(by_fn).eqNullSafe(F.col("line")), None).otherwise(F.col("block_id")))
+    lines = lines.withColumn("header", F.when(F.col("head").isNotNull(), F.last("head", ignorenulls=True).over(back.rowsBetween(Window.unboundedPreceding, -1))))
+    lines = lines.withColumn("loop", F.min("block_id").over(Window.partitionBy("fn_id", "form")))
+    kinds = F.array(
+        F.struct(F.col("fall").alias("dst"), F.lit("fall").alias("kind")),
+        F.struct(F.when(~F.col("header").eqNullSafe(F.col("fall")), F.col("header")).alias("dst"), F.lit("header").alias("kind")),
+        F.struct(F.when(F.col("loop") < F.col("block_id"), F.col("loop")).alias("dst"), F.lit("loop").alias("kind")),
+    )
+    return lines.select("fn_id", F.col("block_id").alias("src"), F.explode(kinds).alias("e")).where("e.dst is not null").select("fn_id", "src", "e.dst", "e.kind")
 
 
 def functions(blocks: DataFrame, edges: DataFrame) -> DataFrame:

@@ -39,16 +39,25 @@ def _ids(df: DataFrame, bt: str = "bt", bs: str = "bs"):
 def merge(pairs: DataFrame, links: DataFrame) -> DataFrame:
     """Connected subgraphs whatever the order of pairs: (ft, fs, bt, bs, sg), sg the piece's least (bt, bs).
 
-    Groups of up to GROUP_LIMIT pairs are solved by union-find in one place; larger ones by
-    contraction of links over the cluster. The sizes are counted, nothing is dropped.
+    A pair without links is a piece by itself and never leaves the JVM. Linked groups of up to GROUP_LIMIT links are
+    solved by union-find, many in a batch; larger ones by contraction over the cluster. Nothing is dropped.
     """
-    sizes = pairs.groupBy(*KEY).agg(F.count("*").alias("m"))
-    small = pairs.join(sizes.where(F.col("m") <= GROUP_LIMIT).select(*KEY), KEY, "left_semi")
-    left = small.select(*KEY, "bt", "bs")
+    large = links.groupBy(*KEY).agg(F.count("*").alias("m")).where(F.col("m") > GROUP_LIMIT).select(*KEY)
+    some = large.limit(1).count() > 0
+    near = links.join(large, KEY, "left_anti") if some else links
+    solved = near.repartition(*KEY).sortWithinPartitions(*KEY).select(*KEY, "bt", "bs", "ct", "cs").mapInArrow(_solve, "ft long, fs long, bt long, bs long, top_bt long, top_bs long")
+    if some:
+        solved = solved.unionByName(merge_large(links.join(large, KEY, "left_semi").select(*KEY, F.explode(F.array(F.struct("bt", "bs"), F.struct(F.col("ct").alias("bt"), F.col("cs").alias("bs")))).alias("p")).select(*KEY, "p.bt", "p.bs").distinct(), links.join(large, KEY, "left_semi")))
+    top = F.struct(F.coalesce("top_bt", "bt").alias("top_bt"), F.coalesce("top_bs", "bs").alias("top_bs"))
+    return pairs.select(*KEY, "bt", "bs").join(solved, [*KEY, "bt", "bs"], "left").select(*KEY, "bt", "bs", top.alias("sg"))
 
-    def solve(key, mine: pd.DataFrame, edges: pd.DataFrame) -> pd.DataFrame:
-        nodes = sorted(zip(mine["bt"], mine["bs"]))
-        root = {n: n for n in nodes}
+
+def _solve(batches):
+    """Union-find over the links of whole groups, which lie one after another."""
+    import pyarrow as pa
+
+    def solved(rows):
+        root: dict[tuple, tuple] = {}
 
         def find(x):
             while root[x] != x:
@@ -56,23 +65,27 @@ def merge(pairs: DataFrame, links: DataFrame) -> DataFrame:
                 x = root[x]
             return x
 
-        for a, b, c, d in zip(edges["bt"], edges["bs"], edges["ct"], edges["cs"]):
-            x, y = (a, b), (c, d)
-            if x in root and y in root:
-                x, y = find(x), find(y)
-                if x != y:
-                    root[max(x, y)] = min(x, y)
-        tops = [find(n) for n in nodes]
-        return pd.DataFrame({"ft": key[0], "fs": key[1], "bt": [n[0] for n in nodes], "bs": [n[1] for n in nodes], "top_bt": [t[0] for t in tops], "top_bs": [t[1] for t in tops]})
-
-    schema = "ft long, fs long, bt long, bs long, top_bt long, top_bs long"
-    near = links.join(sizes.where(F.col("m") <= GROUP_LIMIT).select(*KEY), KEY, "left_semi")
-    near = near.select(F.col("ft").alias("lt"), F.col("fs").alias("ls"), *(F.col(c).alias(c) for c in ("bt", "bs", "ct", "cs")))
-    solved = left.groupBy(*KEY).cogroup(near.groupBy("lt", "ls")).applyInPandas(solve, schema)
-    large = sizes.where(F.col("m") > GROUP_LIMIT).select(*KEY)
-    if large.limit(1).count():
-        solved = solved.unionByName(merge_large(pairs.join(large, KEY, "left_semi"), links.join(large, KEY, "left_semi")))
-    return solved.select(*KEY, "bt", "bs", F.struct("top_bt", "top_bs").alias("sg"))
+        for t, s, a, b, c, d in rows:
+            x, y = (t, s, a, b), (t, s, c, d)
+            x, y = find(root.setdefault(x, x)), find(root.setdefault(y, y))
+            if x != y:
+                root[max(x, y)] = min(x, y)
+        found = [(*x, *find(x)[2:]) for x in root]
+        return pa.RecordBatch.from_arrays([pa.array([f[i] for f in found], pa.int64()) for i in range(6)], names=["ft", "fs", "bt", "bs", "top_bt", "top_bs"])
+
+    held: list[tuple] = []
+    for b in batches:
+        held += zip(*(c.to_pylist() for c in b.columns))
+        if held:  # the last group may go on in the next batch
+            last = held[-1][:2]
+            cut = len(held)
+            while cut and held[cut - 1][:2] == last:
+                cut -= 1
+            if cut:
+                yield solved(held[:cut])
+                held = held[cut:]
+    if held:
+        yield solved(held)
 
 
 def merge_large(pairs: DataFrame, links: DataFrame) -> DataFrame:

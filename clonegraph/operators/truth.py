@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import text as T
+from ..plans.choose import BROADCAST_ROWS
+from .joins import small_side
 
 
 def token_sets(docs: DataFrame) -> DataFrame:
@@ -34,6 +36,20 @@ def build(docs: DataFrame, threshold: float = 0.4) -> DataFrame:
 
 
 def planted(items: DataFrame, docs: DataFrame) -> DataFrame:
-    """Items that occur verbatim in a document: the items are a stated query set, each row is read once."""
-    q = items.select(F.col("item_id").alias("ft"), F.col("text").alias("q")).where("length(q) > 0")
-    return docs.select(F.col("doc_id").alias("fs"), "text").join(F.broadcast(q), F.col("text").contains(F.col("q"))).select("ft", "fs", F.lit(1.0).alias("sim"))
+    """Items that occur verbatim in a document.
+
+    A text that holds an item holds its second to fifth word one after another, whole; documents meet items by that run
+    and are then read once for each item they met. Items of fewer than six words are looked for in every document.
+    """
+    words = lambda c: F.split(F.trim(c), r"[\x20\x09-\x0D]+")
+    run = lambda w, i: F.xxhash64(F.array_join(F.slice(w, i, F.lit(4)), " "))
+    q = items.select(F.col("item_id").alias("ft"), F.col("text").alias("q"), words(F.col("text")).alias("w")).where("length(q) > 0")
+    some = q.where(F.size("w") >= 6).select("ft", "q", run(F.col("w"), F.lit(2)).alias("k"))
+    d = docs.select(F.col("doc_id").alias("fs"), "text", words(F.col("text")).alias("w"))
+    runs = F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - 3), lambda i: run(F.col("w"), i)))
+    met = small_side(d.where(F.size("w") >= 4).select("fs", F.explode(runs).alias("k")), some.select("ft", "k"), ["k"], BROADCAST_ROWS).select("ft", "fs").distinct()
+    found = met.join(some.select("ft", "q"), "ft").join(d.select("fs", "text"), "fs").where(F.col("text").contains(F.col("q")))
+    few = q.where(F.size("w") < 6).select("ft", "q")
+    if few.limit(1).count():
+        found = found.select("ft", "fs").unionByName(d.join(few, F.col("text").contains(F.col("q"))).select("ft", "fs"))
+    return found.select("ft", "fs", F.lit(1.0).alias("sim"))

@@ -9,19 +9,48 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` of the session; a temporary folder only where none is set."""
+    """``spark.checkpoint.dir`` of the session. Only on one machine, as in tests, may it be unset; then a temporary folder is set."""
     sc = spark.sparkContext
     base = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not base:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir is not set: the cluster needs a folder that all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="clonegraph-"))
         base = sc.getCheckpointDir()
     return base.rstrip("/")
 
 
+_written: dict[str, list[str]] = {}
+
+
 def materialize(df: DataFrame) -> DataFrame:
-    path = f"{shared_dir(df.sparkSession)}/clonegraph-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/clonegraph-{uuid.uuid4().hex}"
+    df.write.option("compression", "zstd").parquet(path)
+    _written.setdefault(spark.sparkContext.applicationId, []).append(path)
+    back = spark.read.schema(df.schema).parquet(path)
+    back._scratch = path
+    return back
+
+
+def folder(spark: SparkSession, path: str):
+    """The file system of a path, and the path, as Hadoop sees them."""
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), at
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes what ``materialize`` wrote, once nothing reads it any more."""
+    for df in tables:
+        fs, at = folder(df.sparkSession, df._scratch)
+        fs.delete(at, True)
+
+
+def clear(spark: SparkSession) -> None:
+    """Deletes all scratch tables of this application; results that were not yet read need them."""
+    for path in _written.pop(spark.sparkContext.applicationId, []):
+        fs, at = folder(spark, path)
+        fs.delete(at, True)
 
 
 def save_index(nodes: DataFrame, postings: DataFrame, path: str) -> None:

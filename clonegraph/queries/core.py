@@ -97,7 +97,9 @@ def cosine_pairs(spark, d):
     return got.select("a", "b", F.round("cos", 6).alias("cos"), F.round(clones.angle(F.col("cos")), 5).alias("theta"))
 
 
-@query(f"WITH {P.TB} SELECT block_id, CAST(1 AS DOUBLE) AS cos FROM tb WHERE len({P.tokens_sql('raw')}) > 0")
+@query(f"""WITH {P.TB}, n AS (SELECT block_id, {P.norm_sql('raw', 'specific')} AS k FROM tb WHERE len({P.tokens_sql('raw')}) > 0), one AS (SELECT block_id, feature, count(*) AS w FROM (SELECT block_id, unnest(k) AS feature FROM n) GROUP BY ALL),
+    three AS (SELECT block_id, feature, count(*) AS w FROM (SELECT block_id, unnest(list_concat(k, list_concat(k, k))) AS feature FROM n) GROUP BY ALL)
+    SELECT block_id, round(sum(x.w * y.w) / sqrt(CAST(sum(x.w * x.w) AS DOUBLE) * sum(y.w * y.w)), 6) AS cos FROM one x JOIN three y USING (block_id, feature) GROUP BY block_id""")
 def unroll_invariance(spark, d):
     """A block against itself repeated three times: by mnemonics the angle is nothing."""
     b = P.normed(P.item_blocks(spark, d)).where(F.size("tokens") > 0)

@@ -28,10 +28,16 @@ def form_pairs(spark: SparkSession, d: str) -> DataFrame:
     return clones.equal_pairs(item_blocks(spark, d), doc_blocks(spark, d), "form")
 
 
+def blocks_of(spark: SparkSession, d: str, functions: DataFrame) -> DataFrame:
+    """Blocks of some documents (fn_id): texts of the others are not cut."""
+    docs = read(spark, d, "documents").join(functions.select(F.col("fn_id").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    return graphs.from_documents(docs)
+
+
 def graph(spark: SparkSession, d: str):
     """Clone pairs by form, links, and both edge tables; edges only of documents that have a pair. Pairs and links are written once."""
     pairs = materialize(form_pairs(spark, d))
-    some = doc_blocks(spark, d).join(pairs.select(F.col("fs").alias("fn_id")).distinct(), "fn_id", "left_semi")
+    some = blocks_of(spark, d, pairs.select(F.col("fs").alias("fn_id")))
     et, es = graphs.text_edges(item_blocks(spark, d)), graphs.text_edges(some)
     return pairs, materialize(subgraph.pair_links(pairs, et, es)), et, es
 

@@ -284,6 +284,13 @@ def path3_embeddings(spark, d):
     return isomorphism.path_embeddings(t, graphs.text_edges(t), r, graphs.text_edges(r))
 
 
+@query()
+def reduction_search(spark, d):
+    """Every connected subgraph of up to five blocks of small targets, issued to the isomorphism search."""
+    t, r = P.item_blocks(spark, d), P.doc_blocks(spark, d)
+    return isomorphism.reduced_search(t, graphs.text_edges(t), r, graphs.text_edges(r))
+
+
 @query()
 def reduction_subgraphs(spark, d):
     """Connected subgraphs of each target of at most six blocks: what the reduction to isomorphism would have to issue."""

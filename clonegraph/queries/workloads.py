@@ -8,12 +8,12 @@ from pyspark.sql import functions as F
 from ..functions import text as T
 from ..functions.schedule import build
 from ..operators import baselines as BL
-from ..operators import fixed_lsh, forest, graphs, metrics, ranking, stats, subgraph, truth
+from ..operators import fixed_lsh, forest, graphs, metrics, ranking, search, stats, truth
 from ..plans.storage import materialize
 from ..sources.tables import read
 from . import measures as M
 from . import parts as P
-from . import query
+from . import SQL, query
 from .core import clone_search
 from .search import EXACT, FOREST, NORM, SIGS, points, sigs, vector_knn
 
@@ -118,19 +118,27 @@ def w_scalability_work(spark, d):
     from pyspark.sql import Window
 
     docs = read(spark, d, "documents").select(F.col("doc_id").alias("fs"))
-    o = materialize(docs.withColumn("step", F.ntile(10).over(Window.orderBy(F.md5(F.col("fs").cast("string")), "fs"))))
+    # the place of each document in the order: its place within a cell of the order, after the counts of the cells before
+    h = docs.withColumn("h", F.md5(F.col("fs").cast("string"))).withColumn("cell", F.substring("h", 1, 3))
+    cells = h.groupBy("cell").agg(F.count("*").alias("m"))  # 4096 at most
+    sums = cells.select("cell", (F.sum("m").over(Window.orderBy("cell")) - F.col("m")).alias("before"), F.sum("m").over(Window.orderBy("cell").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("n"))
+    placed = h.withColumn("i", F.row_number().over(Window.partitionBy("cell").orderBy("h", "fs"))).join(F.broadcast(sums), "cell").withColumn("i", F.col("i") + F.col("before"))
+    size, more = F.floor(F.col("n") / 10), F.col("n") % 10  # the first tiles hold one more
+    wide = more * (size + 1)
+    step = F.when(F.col("i") <= wide, F.ceil(F.col("i") / (size + 1))).otherwise(more + F.ceil((F.col("i") - wide) / F.greatest(size, F.lit(1))))
+    o = materialize(placed.select("fs", step.cast("int").alias("step")))
     p = materialize(P.form_pairs(spark, d).join(o, "fs").groupBy("ft", "fs", "step").agg(F.count("*").alias("m")))
     grown = lambda df, *a: df.withColumn("g", F.explode(F.sequence(F.col("step"), F.lit(10)))).groupBy(F.col("g").alias("step")).agg(*a)
     return grown(o, F.count("*").alias("functions")).join(grown(p, F.sum("m").alias("pairs"), F.count("*").alias("answers")), "step").select("step", "functions", "pairs", "answers")
 
 
-@query(None)
+@query(f"SELECT ft, count(*) AS answers, max(sim) AS best FROM ({SQL['clone_search']}) GROUP BY ft")
 def w_binary_query(spark, d):
     """Every item at once: one job for a whole set of functions."""
     return clone_search(spark, d).groupBy("ft").agg(F.count("*").alias("answers"), F.max("sim").alias("best"))
 
 
-@query()
+@query(f"""SELECT p.ft, p.fs, sim, rnk FROM (SELECT item_id AS ft, doc_id AS fs FROM benchmark b JOIN documents d ON contains(d.text, b.text) WHERE length(b.text) > 0) p LEFT JOIN ({SQL['clone_search']}) c ON c.ft = p.ft AND c.fs = p.fs""")
 def w_planted(spark, d):
     """Rank of each document that holds an item verbatim."""
     return truth.planted(read(spark, d, "benchmark"), read(spark, d, "documents")).select("ft", "fs").join(clone_search(spark, d), ["ft", "fs"], "left").select("ft", "fs", "sim", "rnk")
@@ -223,29 +231,122 @@ for _level in T.LEVELS:
     _unnormalised(_level)
 
 
-@query()
+GROWTH = [(c, cap, build(1000, c=c, k_root=4, k0_max=32)) for c in (1.5, 2.0, 3.0) for cap in (2, 4, 16)]
+
+
+@query(f"""WITH {P.DB}, {P.REPS}, rb AS (SELECT block_id, raw FROM db JOIN reps USING (block_id)), f AS MATERIALIZED ({P.features_sql('rb')}), pts AS MATERIALIZED (SELECT block_id AS id, sig FROM ({P.bits_sql('f')})),
+    lv(c, cap, level, k) AS (VALUES {', '.join(f'({c}, {cap}, {x.level}, {x.k})' for c, cap, levels in GROWTH for x in levels)}), px AS MATERIALIZED (SELECT c, cap, id, level, substr(sig, 1, k) AS prefix FROM pts, lv),
+    cn AS (SELECT c, cap, level, prefix, count(*) AS cnt FROM px GROUP BY ALL), post AS (SELECT c, cap, id, level, prefix FROM (SELECT px.*, row_number() OVER (PARTITION BY c, cap, id ORDER BY level DESC) AS n FROM px JOIN cn USING (c, cap, level, prefix) WHERE cnt <= cap OR level = 0) WHERE n = 1),
+    leaf AS (SELECT c, cap, level, prefix, count(*) AS m FROM post GROUP BY ALL)
+    SELECT CAST(c AS DOUBLE) AS c, CAST(cap AS INTEGER) AS bucket_cap, CAST((SELECT count(*) FROM lv l WHERE l.c = leaf.c AND l.cap = leaf.cap) AS INTEGER) AS levels, count(*) AS leaves, max(m) AS largest, round(avg(m), 6) AS mean FROM leaf GROUP BY c, cap""")
 def ablation_growth(spark, d):
     """Leaves and their sizes for several growth constants and bucket sizes."""
     pts = materialize(points(spark, d).where("tree = 0"))
     out = None
-    for c in (1.5, 2.0, 3.0):
-        for cap in (2, 4, 16):
-            levels = build(1000, c=c, k_root=4, k0_max=32)
-            post = forest.build(pts, levels, cap)[1]
-            one = post.groupBy("level", "prefix").agg(F.count("*").alias("m")).agg(F.count("*").alias("leaves"), F.max("m").alias("largest"), F.round(F.avg("m"), 6).alias("mean")).select(F.lit(c).alias("c"), F.lit(cap).alias("cap"), F.lit(len(levels)).alias("levels"), "*")
-            out = one if out is None else out.unionByName(one)
+    for c, cap, levels in GROWTH:
+        post = forest.build(pts, levels, cap)[1]
+        one = post.groupBy("level", "prefix").agg(F.count("*").alias("m")).agg(F.count("*").alias("leaves"), F.max("m").alias("largest"), F.round(F.avg("m"), 6).alias("mean")).select(F.lit(c).alias("c"), F.lit(cap).alias("bucket_cap"), F.lit(len(levels)).alias("levels"), "*")
+        out = one if out is None else out.unionByName(one)
     return out
 
 
-@query()
+# --- the full method over its own index ---
+
+
+def lengths_sql(n: str, bits: int) -> str:
+    """Levels (level, k) of a forest over n points, as the schedule derives them."""
+    return f"""lk AS (SELECT greatest(1, round(ln(1 / sqrt(n)) / ln(1 - 1 / 3.0))) AS k, 1 AS step FROM (SELECT greatest(2, count(*)) AS n FROM {n}) UNION ALL SELECT k * 2, step + 1 FROM lk WHERE k * 2 <= {bits}),
+    lv AS MATERIALIZED (SELECT (SELECT max(step) FROM lk) - step AS level, CAST(k AS BIGINT) AS k FROM lk)"""
+
+
+def nearest_sql(trees: int, bits: int, want: int, queries: str) -> str:
+    """Candidates (tree, q, id) of the queries' features, widening from the leaf, over representatives."""
+    return f"""rb AS (SELECT block_id, raw FROM db JOIN reps USING (block_id)), f AS MATERIALIZED ({P.features_sql('rb')}), {lengths_sql('reps', bits)},
+    pts AS MATERIALIZED (SELECT CAST(tree AS INTEGER) AS tree, block_id AS id, sig FROM ({P.bits_sql('f', bits, trees)})), px AS MATERIALIZED (SELECT tree, id, level, substr(sig, 1, k) AS prefix FROM pts, lv),
+    cn AS MATERIALIZED (SELECT tree, level, prefix, count(*) AS cnt FROM px GROUP BY ALL), qp AS MATERIALIZED (SELECT CAST(tree AS INTEGER) AS tree, block_id AS id, sig FROM ({P.bits_sql(queries, bits, trees)})),
+    qx AS MATERIALIZED (SELECT tree, id, level, substr(sig, 1, k) AS prefix FROM qp, lv),
+    stop AS MATERIALIZED (SELECT tree, id, level, prefix FROM (SELECT qx.*, row_number() OVER (PARTITION BY tree, id ORDER BY CASE WHEN cnt >= {want} THEN level ELSE 2 * (SELECT count(*) FROM lv) - level END) AS n FROM qx JOIN cn USING (tree, level, prefix)) WHERE n = 1),
+    cand AS MATERIALIZED (SELECT stop.tree, stop.id AS q, px.id FROM stop JOIN px USING (tree, level, prefix))"""
+
+
+def cosines_sql(queries: str, ids: str) -> str:
+    return f"""na AS (SELECT block_id, sum(w * w) AS n2 FROM {queries} GROUP BY 1), nb AS (SELECT block_id, sum(w * w) AS n2 FROM f GROUP BY 1),
+    cosines AS MATERIALIZED (SELECT a, b, round(sum(x.w * y.w) / sqrt(CAST(max(na.n2) AS DOUBLE) * max(nb.n2)), 6) AS cos FROM {ids} JOIN {queries} x ON x.block_id = a JOIN f y ON y.block_id = b AND y.feature = x.feature JOIN na ON na.block_id = a JOIN nb ON nb.block_id = b GROUP BY a, b)"""
+
+
+FULL = f"""WITH RECURSIVE {P.DB}, {P.TB}, {P.DE}, {P.TE}, {P.REPS}, tf AS MATERIALIZED ({P.features_sql('tb')}), {nearest_sql(2, 128, 4, 'tf')}, ids AS (SELECT DISTINCT q AS a, id AS b FROM cand), {cosines_sql('tf', 'ids')},
+    an AS MATERIALIZED (SELECT *, {NORM} AS norm FROM tb), bn AS MATERIALIZED (SELECT *, {NORM} AS norm FROM db),
+    pairs AS MATERIALIZED (SELECT t.fn_id AS ft, t.block_id AS bt, s.fn_id AS fs, s.block_id AS bs FROM tb t JOIN db s ON trim(t.raw, ' ') = trim(s.raw, ' ')
+        UNION SELECT a.fn_id, a.block_id, b.fn_id, b.block_id FROM an a JOIN bn b USING (norm) WHERE norm <> ''
+        UNION SELECT a.fn_id, a.block_id, b.fn_id, b.block_id FROM cosines JOIN an a ON a.block_id = cosines.a JOIN reps ON reps.block_id = cosines.b JOIN bn b ON b.norm = reps.norm WHERE cos >= {P.TAU}),
+    {P.LINKS}, {P.BOTH}, {P.REACH}, {P.PIECES}, {P.SIZE}, {P.SIMS}, g AS (SELECT ft, fs, count(DISTINCT (top_bt, top_bs)) AS n_subgraphs FROM pieces GROUP BY 1, 2),
+    ranked AS (SELECT ft, fs, sim, n_nodes, n_edges, n_subgraphs, row_number() OVER (PARTITION BY ft ORDER BY sim DESC, fs) AS rnk FROM sims JOIN g USING (ft, fs))"""
+
+
+def full_search(spark: SparkSession, d: str, how: search.Settings) -> DataFrame:
+    return search.run(P.item_blocks(spark, d), P.doc_blocks(spark, d), how, lambda functions: P.blocks_of(spark, d, functions))
+
+
+@query(f"{FULL} SELECT * FROM ranked WHERE rnk <= 10")
 def search_type3(spark, d):
-    """The whole method with all three clone types: near blocks found by the forest join the pieces."""
-    from .search import pair_types
+    """The whole method: near blocks found by the forest, whose levels follow from its size, join blocks with equal forms in the pieces."""
+    return full_search(spark, d, search.Settings(tau=P.TAU, top=10))
+
+
+@query(f"{FULL} SELECT ft, count(*) AS answers, max(sim) AS best, CAST(sum(n_subgraphs) AS BIGINT) AS pieces FROM ranked GROUP BY ft")
+def w_binary_forest(spark, d):
+    """Every item at once over the forest: one job for a whole set of functions."""
+    return full_search(spark, d, search.Settings(tau=P.TAU)).groupBy("ft").agg(F.count("*").alias("answers"), F.max("sim").alias("best"), F.sum("n_subgraphs").alias("pieces"))
+
+
+# --- near clones: query blocks with one token left out, which no equality finds ---
+
+EDITS, EDIT_TREES, EDIT_BITS = 4, (1, 2, 4), 48
+EDITED = f"""eb AS MATERIALIZED (SELECT block_id, CAST(block_id * 10 + v AS BIGINT) AS edit_id, list_concat(k[:p - 1], k[p + 1:]) AS k FROM (SELECT block_id, v, k, CAST(ceil(len(k) * v / {EDITS + 1}.0) AS BIGINT) AS p FROM (SELECT block_id, {P.norm_sql('raw', 'specific')} AS k FROM tb), range(1, {EDITS + 1}) r(v)) WHERE len(k) > {EDITS + 1}),
+    ef AS MATERIALIZED (SELECT block_id, feature, count(*) AS w FROM (SELECT edit_id AS block_id, 'm:' || unnest(k) AS feature FROM eb UNION ALL SELECT edit_id, 'o:' || k[1] || '|' || unnest(k[2:]) FROM eb UNION ALL SELECT edit_id, 'g:' || unnest(list_transform(range(1, len(k)), lambda i: k[i] || ' ' || k[i + 1])) FROM eb) GROUP BY ALL)"""
+
+
+def edited(spark: SparkSession, d: str) -> DataFrame:
+    """Query blocks (block_id, tokens): every benchmark block of enough tokens, one token left out at each of several places."""
+    size = F.size("tokens")
+    b = P.normed(P.item_blocks(spark, d)).where(size > EDITS + 1).withColumn("v", F.explode(F.sequence(F.lit(1), F.lit(EDITS))))
+    p = F.ceil(size * F.col("v") / (EDITS + 1)).cast("int")
+    left = F.concat(F.slice("tokens", F.lit(1), p - 1), F.slice("tokens", p + 1, F.greatest(size - p, F.lit(0))))
+    return b.select("fn_id", (F.col("block_id") * 10 + F.col("v")).cast("long").alias("block_id"), left.alias("tokens"))
+
+
+NEAR_EXACT = f"{P.DB}, {P.TB}, {P.REPS}, {EDITED}, rb0 AS (SELECT block_id, raw FROM db JOIN reps USING (block_id))"
+
+
+@query(f"WITH {NEAR_EXACT}, f AS MATERIALIZED ({P.features_sql('rb0')}), met AS (SELECT x.block_id AS a, y.block_id AS b, sum(x.w * y.w) AS dot FROM ef x JOIN f y USING (feature) GROUP BY 1, 2), na AS (SELECT block_id, sum(w * w) AS n2 FROM ef GROUP BY 1), nb AS (SELECT block_id, sum(w * w) AS n2 FROM f GROUP BY 1) SELECT a, b, cos FROM (SELECT a, b, round(dot / sqrt(CAST(na.n2 AS DOUBLE) * nb.n2), 6) AS cos FROM met JOIN na ON na.block_id = a JOIN nb ON nb.block_id = b) WHERE cos >= {P.TAU}")
+def near_exact(spark, d):
+    """All representatives within the threshold of an edited block: the exact route, by a join on prefixes of rare features."""
+    return search.near(edited(spark, d), P.reps(spark, d), search.Settings(tau=P.TAU, near="exact"))
+
+
+RECALL = f"""WITH RECURSIVE {NEAR_EXACT}, {nearest_sql(max(EDIT_TREES), EDIT_BITS, 8, 'ef')}, met AS (SELECT x.block_id AS a, y.block_id AS b FROM ef x JOIN f y USING (feature) GROUP BY 1, 2), {cosines_sql('ef', 'met')},
+    true_pairs AS (SELECT a, b, cos FROM cosines WHERE cos >= {P.TAU}), seen AS (SELECT q AS a, id AS b, min(tree) AS tree FROM cand GROUP BY 1, 2), t(trees) AS (VALUES {", ".join(f"({t})" for t in EDIT_TREES)}),
+    best AS (SELECT a, max(cos) AS best FROM true_pairs GROUP BY 1), had AS (SELECT trees, p.a, max(CASE WHEN tree < trees THEN cos END) AS got FROM true_pairs p CROSS JOIN t LEFT JOIN seen s ON s.a = p.a AND s.b = p.b GROUP BY 1, 2)"""
 
-    pairs = materialize(pair_types(spark, d).select("ft", "bt", "fs", "bs"))
-    et, es = graphs.text_edges(P.item_blocks(spark, d)), graphs.text_edges(P.doc_blocks(spark, d))
-    links = materialize(subgraph.pair_links(pairs, et, es))
-    pieces = subgraph.merge(pairs, links).groupBy("ft", "fs").agg(F.countDistinct("sg").alias("n_subgraphs"))
-    sim = ranking.coverage(pairs, links, graphs.functions(P.item_blocks(spark, d), et))
-    return ranking.top(sim.join(pieces, ["ft", "fs"]), 10)
 
+@query(f"""{RECALL} SELECT CAST(trees AS INTEGER) AS trees, count(*) AS n_true, count(CASE WHEN tree < trees THEN 1 END) AS n_found, round(count(CASE WHEN tree < trees THEN 1 END) / count(*), 6) AS recall,
+    (SELECT round(avg(CASE WHEN got IS NOT NULL THEN 1 ELSE 0 END), 6) FROM had h WHERE h.trees = t.trees) AS answered, (SELECT round(avg(acos(least(1, got)) / acos(least(1, best))), 4) FROM had h JOIN best USING (a) WHERE h.trees = t.trees AND best < 1) AS ratio
+    FROM true_pairs p CROSS JOIN t LEFT JOIN seen s ON s.a = p.a AND s.b = p.b GROUP BY t.trees""")
+def w_near_recall(spark, d):
+    """The forest against the exact route on edited blocks, by number of trees: share of true pairs found, of queries that get
+    a true pair, and how much farther the best one found is than the best there is."""
+    e, reps = materialize(edited(spark, d)), materialize(P.reps(spark, d))
+    how = search.Settings(tau=P.TAU, near="exact")
+    true_pairs = materialize(search.near(e, reps, how).select("a", "b", "cos"))
+    levels = build(max(2, reps.count()), k0_max=EDIT_BITS)
+    pts = search.signed(reps, max(EDIT_TREES), EDIT_BITS)
+    cand = forest.nearest(search.signed(e, max(EDIT_TREES), EDIT_BITS), forest.counts(pts, levels), pts, levels, 8)
+    seen = cand.groupBy(F.col("q").alias("a"), F.col("id").alias("b")).agg(F.min("tree").alias("tree"))
+    trees = F.explode(F.array(*[F.lit(t) for t in EDIT_TREES]))
+    each = true_pairs.join(seen, ["a", "b"], "left").withColumn("trees", trees).withColumn("hit", F.coalesce(F.col("tree") < F.col("trees"), F.lit(False)))
+    each = materialize(each)
+    pairs = each.groupBy("trees").agg(F.count("*").alias("n_true"), F.count_if("hit").alias("n_found"))
+    of = each.groupBy("trees", "a").agg(F.max(F.when(F.col("hit"), F.col("cos"))).alias("got"), F.max("cos").alias("best"))
+    far = F.acos(F.least(F.lit(1.0), F.col("got"))) / F.when(F.col("best") < 1, F.acos(F.least(F.lit(1.0), F.col("best"))))
+    of = of.groupBy("trees").agg(F.round(F.avg(F.when(F.col("got").isNotNull(), 1).otherwise(0)), 6).alias("answered"), F.round(F.avg(far), 4).alias("ratio"))
+    return pairs.join(of, "trees").select("trees", "n_true", "n_found", F.round(F.col("n_found") / F.col("n_true"), 6).alias("recall"), "answered", "ratio")
