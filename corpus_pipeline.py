@@ -5,8 +5,10 @@ return the columns of ``documents``. Toxicity drops the documents it rejects, th
 one document (least id) of each group, the secret scan replaces secrets in the texts, the mix repeats or drops
 documents to meet each source's target (a last copy may be cut to its words), and BPE encodes.
 
-Rows with a null doc_id pass the first three stages and are left out by the mix; null texts count as
-empty, are kept by the first three stages and take no words in the mix. An empty table gives an empty result.
+Rows with a null doc_id pass all stages as documents of their own; null texts count as empty, are kept by the
+first three stages and take no words in the mix. Of rows that tie, or share an id, the join keeps one an id and the
+mix decides row by row. Very long texts are documents like others. Columns beyond those of ``documents``, whatever
+their names, come through the first four stages. An empty table gives an empty result.
 """
 
 from __future__ import annotations
