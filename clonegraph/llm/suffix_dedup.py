@@ -13,11 +13,16 @@ same id and earlier start), judged on the input. Suffixes are brought together i
    are dealt by anchor and 40 bytes beside it, and their suffixes are sorted by bucket-pointer refinement:
    buckets of 8-grams are refined by the bucket of the suffix 8, 16 and 32 bytes on, each round
    reusing the pointers that the last one updated and leaving single buckets alone; the bucket of
-   the suffix 36 bytes on completes 100 bytes. All but the first of a bucket are repeats.
+   the suffix 36 bytes on completes 100 bytes. All but the first of a bucket are repeats. An anchor
+   with more than ``HOT`` different segments is no task's: its windows go through the range sort one by one.
 
-Null texts are empty; texts under LENGTH bytes keep all. Rows that share an id count as one document
-(none of them repeats the other at the same start). Null ids come after all others. An empty table
-gives an empty result.
+Step 2 and hot anchors are decided by two 64-bit hashes, the rest by bytes.
+
+Null texts are empty; texts under LENGTH bytes keep all. Rows that share an id are documents of their own, in
+the order of a hash of their texts; rows equal in id and text are one document (none repeats the other at the
+same start). Null ids are one id, after all others. Very long texts go
+section by section. Columns besides doc_id and text, whatever their names, are not read. An empty table gives
+an empty result.
 """
 
 from __future__ import annotations
@@ -36,6 +41,10 @@ from .runtime import as_text, chunks, materialize, partitions
 LENGTH, GRAM, SIDE = 100, 20, 40
 LAST = (1 << 63) - 1
 BATCH, SECTION = 1 << 24, 1 << 22
+#: Different segments with one anchor that one task sorts; beyond, their windows are sorted over all tasks.
+HOT = 1 << 13
+#: Ids of several rows that are broadcast at most.
+SHARED = 100000
 
 
 def anchors(buf: np.ndarray, offs: np.ndarray):
@@ -83,16 +92,17 @@ def anchors(buf: np.ndarray, offs: np.ndarray):
 def segments(docs: DataFrame) -> DataFrame:
     def run(batches):
         for b in batches:
-            ids = b.column(0).to_numpy(zero_copy_only=False)
-            for lo, hi, buf, offs in chunks(b.column(1), 1 << 20):
+            ids, twin = (b.column(i).to_numpy(zero_copy_only=False) for i in range(2))
+            for lo, hi, buf, offs in chunks(b.column(2), 1 << 20):
                 first, ends, _, g, h = anchors(buf, offs)
                 row = np.searchsorted(offs, first, "right") - 1
-                yield pa.RecordBatch.from_arrays([pa.array(g.view(np.int64)), pa.array(h.view(np.int64)), pa.array(ids[lo + row]), pa.array((first - offs[row]).astype(np.int32)), pa.array((ends - first + 1).astype(np.int32))], names=["g", "h", "doc", "pos", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(g.view(np.int64)), pa.array(h.view(np.int64)), pa.array(ids[lo + row]), pa.array(twin[lo + row]), pa.array((first - offs[row]).astype(np.int32)), pa.array((ends - first + 1).astype(np.int32))], names=["g", "h", "doc", "twin", "pos", "n"])
 
-    return docs.mapInArrow(run, "g long, h long, doc long, pos int, n int")
+    return docs.mapInArrow(run, SEGMENTS)
 
 
-SCANNED = "part int, edge int, g long, h long, doc long, pos int, n int, again boolean, mixed boolean"
+SEGMENTS = "g long, h long, doc long, twin long, pos int, n int"
+SCANNED = "part int, edge int, g long, h long, doc long, twin long, pos int, n int, again boolean, mixed boolean"
 
 
 def scanned(rows: DataFrame) -> DataFrame:
@@ -104,20 +114,20 @@ def scanned(rows: DataFrame) -> DataFrame:
     """
 
     def run(batches):
-        held = [[] for _ in range(5)]
+        held = [[] for _ in range(6)]
         for b in batches:
-            for i in range(5):
+            for i in range(6):
                 held[i].append(b.column(i).to_numpy(zero_copy_only=False))
         if not held[0]:
             return
-        g, h, doc, pos, n = (np.concatenate(x) for x in held)
+        g, h, doc, twin, pos, n = (np.concatenate(x) for x in held)
         if not len(g):
             return
         new_g = np.concatenate([[True], g[1:] != g[:-1]])
         new_h = new_g | np.concatenate([[True], h[1:] != h[:-1]])
         run_g, run_h = np.cumsum(new_g) - 1, np.cumsum(new_h) - 1
         start_h = np.flatnonzero(new_h)
-        again = (doc != doc[start_h][run_h]) | (pos != pos[start_h][run_h])
+        again = (doc != doc[start_h][run_h]) | (twin != twin[start_h][run_h]) | (pos != pos[start_h][run_h])
         mixed = (np.bincount(run_g, new_h) > 1)[run_g]
         edge = np.where(run_g == 0, 1, np.where(run_g == run_g[-1], 2, 0))
         keep = np.flatnonzero(again | mixed | (edge > 0))
@@ -125,11 +135,11 @@ def scanned(rows: DataFrame) -> DataFrame:
         ends = np.array([0, len(g) - 1])
         at = np.concatenate([keep, ends])
         yield pa.RecordBatch.from_arrays(
-            [pa.array(np.full(len(at), part, np.int32)), pa.array(np.concatenate([edge[keep], [3, 4]]).astype(np.int32)), pa.array(g[at]), pa.array(h[at]), pa.array(doc[at]), pa.array(pos[at]), pa.array(n[at]), pa.array(again[at]), pa.array(mixed[at])],
-            names=["part", "edge", "g", "h", "doc", "pos", "n", "again", "mixed"],
+            [pa.array(np.full(len(at), part, np.int32)), pa.array(np.concatenate([edge[keep], [3, 4]]).astype(np.int32)), pa.array(g[at]), pa.array(h[at]), pa.array(doc[at]), pa.array(twin[at]), pa.array(pos[at]), pa.array(n[at]), pa.array(again[at]), pa.array(mixed[at])],
+            names=["part", "edge", "g", "h", "doc", "twin", "pos", "n", "again", "mixed"],
         )
 
-    keys = ["g", "h", "doc", "pos"]
+    keys = ["g", "h", "doc", "twin", "pos"]
     return rows.repartitionByRange(partitions(rows.sparkSession), *keys).sortWithinPartitions(*keys, "n").mapInArrow(run, SCANNED)
 
 
@@ -151,18 +161,18 @@ def settled(found: DataFrame) -> DataFrame:
     rows = found.where("edge < 3").join(border, "part")
     again = F.col("again") | ((F.col("edge") == 1) & F.col("goes_on") & (F.col("h") == F.col("first_h")))
     mixed = F.when(F.col("edge") == 1, F.col("first_mixed")).when(F.col("edge") == 2, F.col("last_mixed")).otherwise(F.col("mixed"))
-    return rows.select("doc", "pos", "n", again.alias("again"), mixed.alias("mixed")).where("again or mixed")
+    return rows.select("g", "doc", "twin", "pos", "n", again.alias("again"), mixed.alias("mixed")).where("again or mixed")
 
 
 def pieces(packed: DataFrame, firsts: DataFrame) -> DataFrame:
-    """Bytes of first occurrences, dealt by anchor and the 40 bytes on one side of it: (k, doc, pos, body)."""
+    """Bytes of first occurrences, dealt by anchor and the 40 bytes on one side of it: (k, doc, twin, pos, body)."""
     def run(batches):
         import zstandard
 
         z = zstandard.ZstdDecompressor()
         for b in batches:
             out = []
-            for doc, body, starts in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
+            for doc, twin, body, starts in zip(*(b.column(i).to_pylist() for i in range(4))):
                 raw = z.decompress(body)
                 buf = np.frombuffer(raw, np.uint8)
                 first, ends, a, _, _ = anchors(buf, np.array([0, len(buf)]))
@@ -174,11 +184,38 @@ def pieces(packed: DataFrame, firsts: DataFrame) -> DataFrame:
                 right = kernels.mix(kernels.span_hash(prefix, a, np.minimum(a + GRAM + SIDE, len(buf))) + np.uint64(1))
                 for lo, hi, k in ((first, split, left), (split, ends + 1, right)):
                     for i in np.flatnonzero(hi > lo).tolist():
-                        out.append((int(k[i].astype(np.int64)), doc, int(lo[i]), raw[lo[i] : hi[i] + LENGTH - 1]))
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in out], pa.int64()), pa.array([r[1] for r in out], pa.int64()), pa.array([r[2] for r in out], pa.int32()), pa.array([r[3] for r in out], pa.binary())], names=["k", "doc", "pos", "body"])
+                        out.append((int(k[i].astype(np.int64)), doc, twin, int(lo[i]), raw[lo[i] : hi[i] + LENGTH - 1]))
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in out], pa.int64()), pa.array([r[1] for r in out], pa.int64()), pa.array([r[2] for r in out], pa.int64()), pa.array([r[3] for r in out], pa.int32()), pa.array([r[4] for r in out], pa.binary())], names=["k", "doc", "twin", "pos", "body"])
+
+    return starting(packed, firsts).mapInArrow(run, "k long, doc long, twin long, pos int, body binary")
+
+
+def starting(packed: DataFrame, firsts: DataFrame) -> DataFrame:
+    """(key, twin, body, starts): the texts that hold segments, and where these begin."""
+    lists = firsts.groupBy(F.col("doc").alias("key"), "twin").agg(F.collect_set("pos").alias("starts"))
+    return packed.join(lists, ["key", "twin"]).select("key", "twin", "body", "starts")
+
+
+def windows(packed: DataFrame, firsts: DataFrame) -> DataFrame:
+    """The windows of segments one by one, as rows that ``scanned`` takes: two hashes of the LENGTH bytes, id, start, 1."""
+
+    def run(batches):
+        import zstandard
+
+        z = zstandard.ZstdDecompressor()
+        for b in batches:
+            for doc, twin, body, starts in zip(*(b.column(i).to_pylist() for i in range(4))):
+                buf = np.frombuffer(z.decompress(body), np.uint8)
+                first, ends, *_ = anchors(buf, np.array([0, len(buf)]))
+                at = np.searchsorted(first, np.array(sorted(starts)))
+                size = ends[at] - first[at] + 1
+                pos = np.repeat(first[at] - np.cumsum(size) + size, size) + np.arange(size.sum())
+                prefix = kernels.prefix_sums(buf)
+                half = kernels.mix(kernels.span_hash(prefix, pos, pos + LENGTH // 2))
+                g, h = half * kernels.STEPS[2], kernels.mix(kernels.span_hash(prefix, pos + LENGTH // 2, pos + LENGTH)) + half
+                yield pa.RecordBatch.from_arrays([pa.array(g.view(np.int64)), pa.array(h.view(np.int64)), pa.array(np.full(len(pos), doc)), pa.array(np.full(len(pos), twin)), pa.array(pos.astype(np.int32)), pa.array(np.ones(len(pos), np.int32))], names=["g", "h", "doc", "twin", "pos", "n"])
 
-    lists = firsts.groupBy("doc").agg(F.collect_set("pos").alias("starts"))
-    return packed.join(lists, packed["key"] == lists["doc"]).select("key", "body", "starts").mapInArrow(run, "k long, doc long, pos int, body binary")
+    return starting(packed, firsts).mapInArrow(run, SEGMENTS)
 
 
 def buckets(buf: np.ndarray) -> np.ndarray:
@@ -203,10 +240,10 @@ def buckets(buf: np.ndarray) -> np.ndarray:
 
 
 def refined(dealt: DataFrame) -> DataFrame:
-    """Runs of windows (doc, pos, n) of these pieces that occur earlier among them."""
+    """Runs of windows (doc, twin, pos, n) of these pieces that occur earlier among them."""
 
     def solve(rows):
-        doc, pos, body = zip(*rows)
+        doc, twin, pos, body = zip(*rows)
         size = np.array([len(x) for x in body])
         start = np.concatenate([[0], np.cumsum(size)])
         buf = np.frombuffer(b"".join(body), np.uint8)
@@ -214,59 +251,72 @@ def refined(dealt: DataFrame) -> DataFrame:
         windows = size - LENGTH + 1
         at = np.repeat(start[:-1], windows) + np.arange(windows.sum()) - np.repeat(np.cumsum(windows) - windows, windows)
         row = np.repeat(np.arange(len(size)), windows)
-        d, p, b = np.array(doc)[row], np.array(pos)[row] + at - start[:-1][row], ids[at]
-        order = np.lexsort((p, d, b))
-        b, d, p = b[order], d[order], p[order]
+        d, u, p, b = np.array(doc)[row], np.array(twin)[row], np.array(pos)[row] + at - start[:-1][row], ids[at]
+        order = np.lexsort((p, u, d, b))
+        b, d, u, p = b[order], d[order], u[order], p[order]
         new = np.concatenate([[True], b[1:] != b[:-1]])
         head = np.flatnonzero(new)[np.cumsum(new) - 1]
-        hit = np.flatnonzero((d != d[head]) | (p != p[head]))
+        hit = np.flatnonzero((d != d[head]) | (u != u[head]) | (p != p[head]))
         if not len(hit):
             return None
-        d, p = d[hit], p[hit]
-        order = np.lexsort((p, d))
-        d, p = d[order], p[order]
-        new = np.flatnonzero(np.concatenate([[True], (d[1:] != d[:-1]) | (p[1:] > p[:-1] + 1)]))
+        d, u, p = d[hit], u[hit], p[hit]
+        order = np.lexsort((p, u, d))
+        d, u, p = d[order], u[order], p[order]
+        new = np.flatnonzero(np.concatenate([[True], (d[1:] != d[:-1]) | (u[1:] != u[:-1]) | (p[1:] > p[:-1] + 1)]))
         ends = np.append(new[1:], len(p)) - 1
-        return pa.RecordBatch.from_arrays([pa.array(d[new]), pa.array(p[new].astype(np.int32)), pa.array((p[ends] - p[new] + 1).astype(np.int32))], names=["doc", "pos", "n"])
+        return pa.RecordBatch.from_arrays([pa.array(d[new]), pa.array(u[new]), pa.array(p[new].astype(np.int32)), pa.array((p[ends] - p[new] + 1).astype(np.int32))], names=["doc", "twin", "pos", "n"])
 
     def run(batches):
         held, group, key, size = [], [], None, 0
         for b in batches:
-            for k, doc, pos, body in zip(*(b.column(i).to_pylist() for i in range(4))):
+            for k, doc, twin, pos, body in zip(*(b.column(i).to_pylist() for i in range(5))):
                 if k != key:
                     if len(group) > 1:
                         held += group
-                        size += sum(len(x[2]) for x in group)
+                        size += sum(len(x[3]) for x in group)
                     if size > BATCH and (out := solve(held)) is not None:
                         yield out
                     if size > BATCH:
                         held, size = [], 0
                     group, key = [], k
-                group.append((doc, pos, body))
+                group.append((doc, twin, pos, body))
         held += group if len(group) > 1 else []
         if held and (out := solve(held)) is not None:
             yield out
 
-    return dealt.repartition(partitions(dealt.sparkSession), "k").sortWithinPartitions("k").mapInArrow(run, "doc long, pos int, n int")
+    return dealt.repartition(partitions(dealt.sparkSession), "k").sortWithinPartitions("k").mapInArrow(run, "doc long, twin long, pos int, n int")
 
 
 def removed(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """The texts (key, doc_id, packed body) and, by key, their runs of repeated windows (pos, n)."""
+    """The texts (key, twin, doc_id, packed body) and, by key and twin, their runs of repeated windows (pos, n).
+
+    ``twin`` is 0, but a hash of the text for ids that several rows have.
+    """
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("key"), F.col("doc_id").cast("long").alias("doc_id"), as_text().cast("binary").alias("text"))
+    shared = materialize(rows.groupBy("key").agg(F.count("*").alias("m")).where("m > 1").select("key", F.lit(True).alias("many")))
+    if shared.limit(1).count():
+        few = shared.limit(SHARED + 1).count() <= SHARED
+        rows = rows.join(F.broadcast(shared) if few else shared, "key", "left").withColumn("twin", F.when(F.col("many"), F.xxhash64("text")).otherwise(F.lit(0).cast("long"))).select("key", "twin", "doc_id", "text")
+    else:
+        rows = rows.select("key", F.lit(0).cast("long").alias("twin"), "doc_id", "text")
 
     def pack(batches):
         import zstandard
 
         for b in batches:
             z = zstandard.ZstdCompressor(level=3)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([z.compress(t.as_buffer().to_pybytes()) for t in b.column(2)], pa.binary())], names=["key", "doc_id", "body"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array([z.compress(t.as_buffer().to_pybytes()) for t in b.column(3)], pa.binary())], names=["key", "twin", "doc_id", "body"])
 
-    packed = rows.mapInArrow(pack, "key long, doc_id long, body binary")
-    found = materialize(scanned(segments(rows.select("key", "text"))))
+    packed = rows.mapInArrow(pack, "key long, twin long, doc_id long, body binary")
+    found = materialize(scanned(segments(rows.select("key", "twin", "text"))))
     marks = settled(found)
-    dealt = pieces(packed, marks.where("not again").select("doc", "pos"))
-    runs = marks.where("again").select("doc", "pos", "n").unionByName(refined(dealt))
-    return packed, runs
+    firsts, runs = marks.where("not again").select("g", "doc", "twin", "pos"), marks.where("again").select("doc", "twin", "pos", "n")
+    hot = materialize(firsts.groupBy("g").agg(F.count("*").alias("m")).where(F.col("m") > HOT).select("g"))
+    if hot.limit(1).count():
+        each = materialize(scanned(windows(packed, firsts.join(hot, "g", "left_semi").select("doc", "twin", "pos"))))
+        runs = runs.unionByName(settled(each).where("again").select("doc", "twin", "pos", "n"))
+        firsts = firsts.join(hot, "g", "left_anti")
+    return packed, runs.unionByName(refined(pieces(packed, firsts.select("doc", "twin", "pos"))))
 
 
 def keep(text: bytes, runs: list[tuple[int, int]]) -> tuple[bytes, int, int]:
@@ -285,7 +335,7 @@ def keep(text: bytes, runs: list[tuple[int, int]]) -> tuple[bytes, int, int]:
 def deduplicated(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_bytes, n_removed, n_spans and the bytes that stay."""
     packed, runs = removed(docs)
-    lists = runs.groupBy("doc").agg(F.collect_list(F.struct("pos", "n")).alias("runs"))
+    lists = runs.groupBy(F.col("doc").alias("key"), "twin").agg(F.collect_list(F.struct("pos", "n")).alias("runs"))
 
     def run(batches):
         import zstandard
@@ -296,7 +346,7 @@ def deduplicated(docs: DataFrame) -> DataFrame:
             got = [keep(t, [(r["pos"], r["n"]) for r in runs or ()]) for t, runs in zip(text, b.column(2).to_pylist())]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(t) for t in text], pa.int64()), pa.array([g[1] for g in got], pa.int64()), pa.array([g[2] for g in got], pa.int64()), pa.array([g[0] for g in got], pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept"])
 
-    joined = packed.join(lists, packed["key"] == lists["doc"], "left").select("doc_id", "body", "runs")
+    joined = packed.join(lists, ["key", "twin"], "left").select("doc_id", "body", "runs")
     return joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary")
 
 
