@@ -5,8 +5,9 @@ perfect hash (hash and displace, one slot for each token). Others are merged fro
 pairs by rank over a doubly linked list. Both give what repeated merging of the lowest rank,
 leftmost first, gives. Results are remembered in tables of bounded size.
 
-Null texts are empty and have no ids. Rows are judged one by one: repeats, ties and extra columns
-change nothing, an empty table gives an empty result. Text is never normalised; ids decode to its bytes.
+Null texts are empty and have no ids. Rows are judged one by one: repeats, ties, null row ids and extra
+columns of any name (an older ``token_ids`` or ``decoded`` is replaced) change nothing; very long texts are
+encoded whole, a very long pre-token in n log n; an empty table gives an empty result. Text is never normalised; ids decode to its bytes.
 """
 
 from __future__ import annotations

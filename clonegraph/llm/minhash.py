@@ -6,6 +6,9 @@ of them, 16 mixed bits of the least value. The share of equal places estimates t
 
 Null texts count as empty; all empty texts share the fingerprint of all ones and have likeness 1
 with each other. Equal texts have equal fingerprints, so repeated rows and ties need no rule here.
+Rows with a null id are fingerprinted and come last in the order of ids; ``near_pairs`` has no name for
+them and leaves them out. Very long texts are hashed whole. Columns of any name come back as they are (an
+older ``fingerprint`` is replaced). An empty table gives an empty result.
 """
 
 from __future__ import annotations

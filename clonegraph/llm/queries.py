@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from . import bpe, jaccard_join, maxscore, minhash, mixing, secrets, suffix_dedup, token_files, toxicity, url_filter
 
@@ -67,8 +68,13 @@ def op10_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return maxscore.digest(table(spark, sf_dir, "embeddings"))
 
 
+def fingerprint_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Links of distinct texts (least ids) by banded fingerprints, verified on the shingles."""
+    return minhash.near_pairs(table(spark, sf_dir, "documents")).withColumn("jaccard", F.round("jaccard", 6))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_secret_scan, op2_suffix_dedup, op3_source_mix, op4_token_files, op5_url_filter, op6_fingerprints, op7_jaccard_join, op8_bpe, op9_toxicity, op10_exact_top_k)
+    f.__name__: f for f in (op1_secret_scan, op2_suffix_dedup, op3_source_mix, op4_token_files, op5_url_filter, op6_fingerprints, op7_jaccard_join, op8_bpe, op9_toxicity, op10_exact_top_k, fingerprint_pairs)
 }
 
 #: Documents' distinct five-word shingles, links and components; {docs} names the table.
@@ -86,6 +92,8 @@ JACCARD_SQL = """
 SQL: dict[str, str] = {
     "op7_jaccard_join": JACCARD_SQL.format(docs="documents")
     + "SELECT w.doc_id, coalesce(n.n, 0) AS n_shingles, c.component_id FROM w LEFT JOIN n ON n.doc_id = w.doc_id JOIN c ON c.doc_id = w.doc_id",
+    "fingerprint_pairs": JACCARD_SQL.format(docs="(SELECT min(doc_id) AS doc_id, coalesce(text, '') AS text FROM documents WHERE doc_id IS NOT NULL GROUP BY 2)")
+    + "SELECT p.a, p.b, round(p.i / (x.n + y.n - p.i), 6) AS jaccard FROM p JOIN n x ON x.doc_id = p.a JOIN n y ON y.doc_id = p.b WHERE p.a < p.b AND 100 * p.i >= 75 * (x.n + y.n - p.i)",
     "op10_exact_top_k": """
         WITH v AS (SELECT vec_id, min(list_transform(embedding, lambda x: CAST(floor(64 * CAST(x AS DOUBLE)) AS BIGINT))) AS v
                    FROM embeddings WHERE vec_id IS NOT NULL AND embedding IS NOT NULL

@@ -12,7 +12,9 @@ Only labelled documents of the fitting folds are learnt from, at most ``TRAIN``
 
 Null and empty texts have no segment and get the curve's lowest value. With no label of one class,
 all scores are 0. Repeated rows get equal scores; a document with several labels is toxic if one
-says so; null labels are not used.
+says so; null labels are not used. Rows with a null id are scored and never learnt from. Very long texts are
+scanned whole, in linear time. Columns of any name come back as they are (an older ``toxicity`` is replaced).
+An empty table of documents or labels gives an empty result or scores of 0.
 """
 
 from __future__ import annotations
