@@ -156,6 +156,31 @@ def test_suffix_dedup(docs, none, monkeypatch):
     assert suffix_dedup.digest(none).count() == 0
 
 
+def test_suffix_dedup_of_hot_anchors(spark, monkeypatch):
+    monkeypatch.setattr(suffix_dedup, "HOT", 3)
+    line, passage = "All rights reserved, see the licence at the end of this page", prose(31, 20)
+    assert len(line) == 60 and len(passage) > 130
+    rows = [(i, f"{prose(100 + i, 15)} {line} {prose(200 + i, 15)}") for i in range(40)]
+    rows += [(50 + i, f"{prose(300 + i, 5)} {passage} {prose(400 + i, 5)}") for i in range(40)]
+    rows += [(100 + i, rows[i][1][50:250] + "é" * i) for i in range(8)] + [(None, rows[0][1]), (120, None), (121, "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("n_removed", F.lit("clash")).repartition(3)
+    want = dedup_brute(sorted(rows, key=lambda r: (r[0] is None, r[0])))
+    assert {k: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for k, r in by_id(suffix_dedup.digest(df)).items()} == want
+    assert sum(w[1] for w in want.values()) > 40 * 100
+
+
+def test_suffix_dedup_of_rows_that_share_an_id(spark):
+    a, b, c = prose(61, 30), prose(62, 40), prose(63, 30)
+    rows = [(7, f"{a} {b}"), (7, f"{c} {a}"), (None, f"{b} x"), (None, f"{c} y {b}"), (None, "short"), (1, c), (8, b), (8, b)]
+    got = suffix_dedup.deduplicated(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r["doc_id"] or 0, r["n_bytes"]) for r in got) == sorted((i or 0, len(t)) for i, t in rows)
+    kept = sorted((r["doc_id"] or 0, r["n_removed"]) for r in got)
+    # c goes where it is not in row 1, a from one of the two rows of id 7, b from all but one row (of id 7)
+    assert [n for i, n in kept if i == 8] == [len(b)] * 2 and [n for i, n in kept if i == 1] == [0]
+    assert sum(n for i, n in kept if i == 7) in range(len(a) + len(c), len(a) + len(c) + 3)
+    assert sorted(n for i, n in kept if i == 0) == sorted([0, len(b), len(b) + len(c)]) or sum(n for i, n in kept if i == 0) in range(2 * len(b) + len(c), 2 * len(b) + len(c) + 6)
+
+
 def test_buckets_equal_exactly_for_equal_strings():
     buf = np.frombuffer((prose(5, 60) + prose(5, 60) + "z" * 300).encode(), np.uint8)
     ids = suffix_dedup.buckets(buf)
@@ -188,6 +213,37 @@ def test_mix(docs, none):
     assert mixing.take(none).count() == 0
 
 
+@pytest.mark.parametrize("few", [100000, 3])
+def test_mix_is_a_prefix_of_the_key_order(spark, monkeypatch, few):
+    monkeypatch.setattr(mixing, "SORTED", few)  # at 3 the border cell is cut again and again
+    monkeypatch.setattr(mixing, "CELLS", 4096 if few > 3 else 4)
+    r = random.Random(6)
+    rows = [(i if i % 11 else None, ["a", "b", None, "c"][r.randrange(4)], prose(i, r.randrange(0, 30)) or None) for i in range(400)]
+    rows += [(5000, "a", "same words here")] * 9 + [(5001, "b", prose(1, 3000)), (7, "a", "other text of seven")]
+    df = spark.createDataFrame(rows, "doc_id long, source string, text string").withColumn("size", F.lit("clash")).withColumn("sid", F.lit(1))
+    got = mixing.take(df.repartition(5)).collect()
+    keys = {}
+    for x in mixing.keyed(df, None, 1).collect():
+        keys.setdefault((x["doc_id"], x["source"], x["__size"]), []).append(x["__key"])
+    assert len(got) == len(rows)
+    names = sorted({s for _, s, _ in rows}, key=lambda s: (s is None, s or ""))
+    size = {s: sum(len((t or "").split()) for _, q, t in rows if q == s) for s in names}
+    goal = mixing.targets([size[s] for s in names], [5, 2, 1, 5], 1.5 * sum(size.values()), 2)
+    for s, g in zip(names, goal):
+        mine = [x for x in got if x["source"] == s]
+        assert {x["source_size"] for x in mine} == {size[s]} and all(x["target"] == pytest.approx(g) for x in mine)
+        whole = int(min(2, g // size[s]))
+        assert abs(sum(x["taken"] for x in mine) - g) <= 9 and all(whole * x["size"] <= x["taken"] <= 2 * x["size"] for x in mine)
+        # whoever is taken beyond the whole epochs comes before whoever is not
+        got_more = [k for x in mine if x["taken"] == (whole + 1) * x["size"] and x["size"] for k in keys[x["doc_id"], s, x["size"]] if len(keys[x["doc_id"], s, x["size"]]) == 1]
+        got_none = [k for x in mine if x["taken"] == whole * x["size"] and x["size"] for k in keys[x["doc_id"], s, x["size"]] if len(keys[x["doc_id"], s, x["size"]]) == 1]
+        assert whole == 2 or not got_more or not got_none or max(got_more) < min(got_none)
+    mixed = mixing.mix(df)
+    assert mixed.columns == df.columns
+    words = mixed.agg(F.sum(F.regexp_count("text", F.lit(mixing.WORD)))).first()[0]
+    assert words == sum(x["taken"] for x in got) and mixed.where("doc_id is null").count() > 0
+
+
 def test_token_files_decode_from_the_files_alone(spark, docs, tmp_path):
     from tokenizers import Tokenizer
 
@@ -329,10 +385,12 @@ def join_brute(rows):
     return {i: (len(s[i]), top[i]) for i in ids}
 
 
-@pytest.mark.parametrize("large", [48, 2])
-def test_jaccard_join(spark, docs, none, monkeypatch, large):
+@pytest.mark.parametrize("large, crowd, cell, split", [(48, 4, 1024, 1 << 20), (2, 4, 1024, 1 << 20), (2, 0, 1024, 1 << 20), (2, 4, 5, 1 << 20), (2, 0, 5, 1 << 20), (2, 4, 1024, 4)])
+def test_jaccard_join(spark, docs, none, monkeypatch, large, crowd, cell, split):
     monkeypatch.setattr(jaccard_join, "LARGE", large)
-    monkeypatch.setattr(jaccard_join, "CROWD", 4 if large == 48 else 0)  # at 0 every group is settled in place
+    monkeypatch.setattr(jaccard_join, "CROWD", crowd)  # at 0 every group is settled in place
+    monkeypatch.setattr(jaccard_join, "CELL", cell)  # groups are dealt in cells
+    monkeypatch.setattr(jaccard_join, "SPLIT", split)  # hot shingles are dealt over tasks
     rows = list(ROWS)
     for k in range(40):  # a family whose members drift, so that links chain
         w = prose(7, 60).split()
@@ -415,11 +473,34 @@ def test_toxicity(spark):
     assert all(x["score"] == 0 for x in toxicity.digest(docs, known.limit(0)).collect())
 
 
-def test_top_k(spark):
+def test_max_score_prunes_and_stays_exact(monkeypatch):
+    monkeypatch.setattr(maxscore, "ROW_BLOCK", 64)
+    r = np.random.default_rng(4)
+    m = r.integers(-40, 40, (1000, 24))
+    m[np.abs(m) < 25] = 0
+    m[:, 3] *= 6
+    ids = r.permutation(5000)[:1000]
+    shard = maxscore.Shard(ids, m)
+    for i in range(0, 1000, 37):
+        want = sorted((-int(s), int(j)) for s, j in zip(m @ m[i], ids) if j != ids[i])[:20]
+        got = shard.best(int(ids[i]), m[i], 20)
+        assert list(zip((-got[1]).tolist(), got[0].tolist())) == want
+        floor = -want[9][0]
+        got = shard.best(int(ids[i]), m[i], 20, floor)
+        assert list(zip((-got[1]).tolist(), got[0].tolist())) == [w for w in want if -w[0] >= floor]
+    assert shard.made < 0.6 * shard.whole
+    big = maxscore.Shard(np.arange(3), np.array([[1 << 40, 1], [1 << 40, 2], [-(1 << 40), 3]]))  # beyond what doubles hold
+    assert [x.tolist() for x in big.best(9, np.array([1 << 20, 1]), 2)] == [[1, 0], [(1 << 60) + 2, (1 << 60) + 1]]
+
+
+@pytest.mark.parametrize("least", [1024, 40])
+def test_top_k(spark, monkeypatch, least):
+    monkeypatch.setattr(maxscore, "SHARD_LEAST", least)  # several shards
     r = np.random.default_rng(0)
     vecs = [(i, [float(x) for x in r.normal(size=8).astype(np.float32)]) for i in range(300)]
     vecs += [(301, None), (302, [1.0, None]), (303, [float("nan")] * 8), (320, vecs[0][1]), (340, vecs[0][1]), (340, vecs[0][1]), (341, [0.5] * 3)]
-    got = maxscore.digest(spark.createDataFrame(vecs, "vec_id long, embedding array<float>")).collect()
+    rows = [(i, v, "x", 1) for i, v in [*vecs, (None, [1.0] * 8)]]
+    got = maxscore.digest(spark.createDataFrame(rows, "vec_id long, embedding array<float>, rank string, score int")).collect()
     ok = {i: np.floor(64 * np.pad(np.array(v, np.float64), (0, 8 - len(v)))).astype(np.int64) for i, v in vecs if v and None not in v and np.isfinite(v).all()}
     want = set()
     for q in (i for i in ok if i % 20 == 0):
