@@ -182,7 +182,7 @@ def composite(targets: Graphs, repo: Graphs, n_repo: int, share: float = 0.5) ->
     a = by_features("mix_gram", targets, repo, n_repo).select("ft", "fs", F.col("score").alias("a"))
     b = by_features("graphlet", targets, repo, n_repo).select("ft", "fs", F.col("score").alias("b"))
     both = a.join(b, ["ft", "fs"], "full")
-    return both.select("ft", "fs", F.round(share * F.coalesce("a", F.lit(0.0)) + (1 - share) * F.coalesce("b", F.lit(0.0)), 6).alias("score"))
+    return both.select("ft", "fs", (F.round(F.round(1e6 * (share * F.coalesce("a", F.lit(0.0)) + (1 - share) * F.coalesce("b", F.lit(0.0))), 1)) / 1e6).alias("score"))
 
 
 def regions(g: Graphs, size: int = 10, step: int = 5) -> DataFrame:

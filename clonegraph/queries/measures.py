@@ -172,7 +172,11 @@ for _name in BL.FEATURES:
     _baseline(_name)
 
 
-@query()
+def scores_of(name: str) -> str:
+    return f"(WITH {bags_sql(PARTS_OF.get(name, [name]))}, {score_sql()} SELECT ft, fs, CAST(round(score * 1000000) AS BIGINT) AS score FROM scores)"
+
+
+@query(f"WITH scores AS (SELECT coalesce(a.ft, b.ft) AS ft, coalesce(a.fs, b.fs) AS fs, round((coalesce(a.score, 0) + coalesce(b.score, 0)) / 2.0) / 1000000 AS score FROM {scores_of('mix_gram')} a FULL JOIN {scores_of('graphlet')} b ON a.ft = b.ft AND a.fs = b.fs) {TOP}")
 def bl_composite(spark, d):
     return BL.rank(BL.composite(*pair_of_graphs(spark, d)))
 
