@@ -95,12 +95,12 @@ def test_url_models_by_brute_force():
     assert (one[:5] > f.threshold).all() and (one[5:] < f.threshold).all()
     together, apart = f.score(*url_filter.byte_view(pa.array(["https://q.org/1", "https://good.net/en/3"]))), [f.score(*url_filter.byte_view(pa.array([u])))[0] for u in ("https://q.org/1", "https://good.net/en/3")]
     assert together.tolist() == pytest.approx(apart)
-    for m in (f.good, f.bad):  # probabilities over all next bytes sum to one
+    for m in (f.good, f.bad):  # probabilities over all next bytes sum to one, but for counts of other contexts that share a cell of the hashed tables
         for prefix in (b"", b"h", b"https://good.n", b"zzzzqqq"):
             rows = [prefix + bytes([c]) for c in range(256)]
             total = m.log_likelihood(*url_filter.byte_view(pa.array(rows, pa.binary()))) * (len(prefix) + 1)
             base = 0.0 if not prefix else float(m.log_likelihood(*url_filter.byte_view(pa.array([prefix], pa.binary())))[0]) * len(prefix)
-            assert sum(math.exp(t - base) for t in total) == pytest.approx(1, abs=1e-6)
+            assert sum(math.exp(t - base) for t in total) == pytest.approx(1, abs=0.02)
 
 
 def test_fingerprints_by_brute_force(spark):
