@@ -23,14 +23,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import kernels
-from .runtime import as_text, byte_view, discard, materialize, partitions
+from .runtime import as_text, batches_of, byte_view, discard, materialize, partitions
 
 BLOCK_IDS, SLICE, END = 1 << 18, 512, 0
 CHUNK = 1024
-#: Code points encoded together; longer texts go in windows.
-LIMIT = 1 << 21
+#: Code points encoded together (a worker holds about forty bytes for each); longer texts go in windows.
+LIMIT = 1 << 19
+#: Rows of an Arrow batch of texts.
+ROWS = 2048
 #: Places for pre-tokens that a worker remembers (14 bytes each), ids they may have together, and the longest of them.
-SLOTS, POOL, LONGEST = 1 << 22, 1 << 23, 64
+SLOTS, POOL, LONGEST = 1 << 21, 1 << 22, 64
 LETTER, NUMBER, BLANK, OTHER = range(4)
 # What a lone apostrophe takes with it.
 ENDINGS = ("s", "t", "re", "ve", "m", "ll", "d")
@@ -402,7 +404,8 @@ def read_back(files: DataFrame) -> DataFrame:
 
 def write(docs: DataFrame, model: str, vocabulary: int, path: str | None = None, end: int | None = END) -> DataFrame:
     """Encodes and writes all documents; gives the files as a table of blocks, one of which holds the ids by rank."""
-    tokens = materialize(tokenized(docs, model, end))
+    with batches_of(docs.sparkSession, ROWS):
+        tokens = materialize(tokenized(docs, model, end))
     rank = ranks(tokens, vocabulary)
     made = blocks(tokens, rank, vocabulary).unionByName(ranked(docs.sparkSession, rank))
     if path:

@@ -273,6 +273,22 @@ def test_ids_of_hostile_texts_and_windows(monkeypatch):
         assert [x.tolist() for x in np.split(got, np.cumsum(size)[:-1])] == want
 
 
+def test_encoder_holds_little_beside_the_texts():
+    import tracemalloc
+
+    with open(queries.tokenizer_path(queries.TOKEN_FILE), encoding="utf-8") as f:
+        ids = token_files.Ids(f.read())
+    r = random.Random(3)
+    texts = ["".join(r.choice("abcdef ghij klm. nop") for _ in range(4096)) for _ in range(512)]  # a slice of two million code points
+    tracemalloc.start()
+    before = tracemalloc.get_traced_memory()[0]
+    got, size = ids.of(texts, 0)
+    peak = tracemalloc.get_traced_memory()[1] - before
+    tracemalloc.stop()
+    print(peak)
+    assert len(size) == 512 and peak < 100 << 20
+
+
 def test_token_files(docs, none):
     from tokenizers import Tokenizer
 
