@@ -87,6 +87,25 @@ def test_urls_of_repeated_ids_and_clashing_columns(spark):
     assert {r["host"] for r in got} == {"x.net", "a.org", "y", ""}
 
 
+def test_url_models_count_every_url_with_a_rule(spark):
+    """Counts and threshold over more URLs than any bounded sample held, against a fit of the same URLs in one place."""
+    from pyspark.sql import functions as F
+
+    n = 48000
+    url = F.when(F.col("id") % 2 == 0, F.concat(F.lit("https://good"), F.col("id") % 7, F.lit(".org/x/"), F.col("id"))).otherwise(F.concat(F.lit("https://bad.com/de/"), F.col("id")))
+    pages = spark.range(n).select(F.col("id").alias("page_id"), url.alias("url"))
+    f = url_filter.fit(pages)
+    rows = pages.withColumn("held", F.pmod(F.xxhash64("url"), F.lit(4)) == 3).collect()
+    part = lambda odd, held: url_filter.byte_view(pa.array([r["url"] for r in rows if r["page_id"] % 2 == odd and r["held"] == held]))
+    for got, odd in ((f.good, 0), (f.bad, 1)):
+        buf, offs = part(odd, False)
+        want = url_filter.Markov().fit(buf, offs)
+        assert got.total[0].sum() == len(buf)
+        for k in range(url_filter.ORDER + 1):
+            assert (got.pair[k] == want.pair[k]).all() and (got.total[k] == want.total[k]).all() and (got.kinds[k] == want.kinds[k]).all()
+    assert f.threshold == pytest.approx(sum(f.score(*part(odd, True)).mean() for odd in (0, 1)) / 2)
+
+
 def test_url_models_by_brute_force():
     """The smoothed variable-order model against a plain reading of its counts."""
     good, bad = [f"https://good.net/en/{i}" for i in range(60)], [f"https://bad.net/zz/{i}" for i in range(60)]
