@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels
-from .runtime import as_text, chunks, with_field
+from .runtime import as_text, chunks, lean, with_field
 
 TRAIN, LEAST, Z, DRIFT = 20000, 3, 3.0, 0.05
 CUT = 0.3
@@ -183,7 +183,7 @@ def fit(docs: DataFrame, labels: DataFrame, train: int = TRAIN) -> Model:
                 n = np.bincount(inverse, np.concatenate([p[1] for p in parts])).astype(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n * v), pa.array(n * (1 - v))], names=["word", "t", "c"])
 
-    counted = rows.mapInArrow(count, "word long, t long, c long").groupBy("word").agg(F.sum("t").alias("t"), F.sum("c").alias("c"))
+    counted = rows.mapInArrow(lean(count), "word long, t long, c long").groupBy("word").agg(F.sum("t").alias("t"), F.sum("c").alias("c"))
     own = counted.agg(F.sum("t").alias("t"), F.sum("c").alias("c")).first()
     table = counted.where(F.col("t") + F.col("c") >= LEAST).toArrow()
     words = table.column("word").to_numpy().view(np.uint64)
@@ -196,7 +196,7 @@ def fit(docs: DataFrame, labels: DataFrame, train: int = TRAIN) -> Model:
             x = model.features(b.column(0))
             yield pa.RecordBatch.from_arrays([*(pa.array(x[:, i]) for i in range(2)), b.column(1)], names=["a", "b", "y"])
 
-    got = rows.mapInArrow(features, "a double, b double, y int").toArrow().to_pandas()
+    got = rows.mapInArrow(lean(features), "a double, b double, y int").toArrow().to_pandas()
     model.calibrate(got[["a", "b"]].to_numpy(), got["y"].to_numpy())
     return model
 
@@ -209,7 +209,7 @@ def scored(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
         for b in batches:
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(model.score(b.column(b.schema.get_field_index(text)).fill_null("")))], names=[*b.schema.names, "toxicity"])
 
-    return kept.mapInArrow(run, with_field(kept, "toxicity", "double"))
+    return kept.mapInArrow(lean(run), with_field(kept, "toxicity", "double"))
 
 
 def passages(docs: DataFrame, model: Model, p: float = SIGNIFICANT) -> DataFrame:
@@ -229,7 +229,7 @@ def passages(docs: DataFrame, model: Model, p: float = SIGNIFICANT) -> DataFrame
                     rows += [(ids[lo + r], int(start[w + s] - offs[r]), int(end[w + e - 1] - offs[r]), x, q) for s, e, x, q in model.segments(scores[w : woff[r + 1]]) if q < p]
             yield pa.RecordBatch.from_pylist([dict(zip(("doc_id", "start", "end", "score", "p"), r)) for r in rows], pa.schema([("doc_id", pa.int64()), ("start", pa.int32()), ("end", pa.int32()), ("score", pa.float64()), ("p", pa.float64())]))
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), as_text().alias("text")).mapInArrow(run, "doc_id long, start int, end int, score double, p double")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), as_text().alias("text")).mapInArrow(lean(run), "doc_id long, start int, end int, score double, p double")
 
 
 def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -273,6 +273,20 @@ def test_ids_of_hostile_texts_and_windows(monkeypatch):
         assert [x.tolist() for x in np.split(got, np.cumsum(size)[:-1])] == want
 
 
+def test_lean_kernels_give_memory_back(monkeypatch):
+    import ctypes
+
+    from clonegraph.llm import runtime
+
+    calls = []
+    monkeypatch.setattr(ctypes, "CDLL", lambda _: type("C", (), {"malloc_trim": staticmethod(calls.append)}))
+    assert list(runtime.lean(lambda batches: (2 * b for b in batches))([1, 2, 3])) == [2, 4, 6] and calls == [0]
+    part = runtime.lean(lambda batches: iter(batches))([1, 2])
+    assert next(part) == 1 and calls == [0]
+    part.close()  # a task that ends early
+    assert calls == [0, 0]
+
+
 def test_encoder_holds_little_beside_the_texts():
     import tracemalloc
 
