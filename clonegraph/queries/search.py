@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from ..functions import families as FAM
 from ..functions import text as T
 from ..operators import clones, exact, fixed_lsh, forest, graphs, isomorphism
+from ..operators.joins import small_side
+from ..plans.choose import BROADCAST_ROWS
 from ..plans.storage import load_index, materialize, save_index, shared_dir
 from ..sources.tables import read
 from . import parts as P
@@ -93,7 +95,12 @@ def near(spark: SparkSession, d: str) -> DataFrame:
     """Candidates of every benchmark block with their cosines: (a, b, cos)."""
     loc, pts, _ = located(spark, d, "ascend")
     cand = materialize(forest.candidates(loc, forest.prefixes(pts, P.LEVELS)).select(F.col("q").alias("a"), F.col("id").alias("b")))
-    return clones.cosines(cand, clones.weights(targets(spark, d)), clones.weights(P.reps(spark, d)))
+    return clones.cosines(cand, clones.weights(targets(spark, d)), clones.weights(formed(spark, d, cand.select(F.col("b").alias("block_id")))))
+
+
+def formed(spark: SparkSession, d: str, ids: DataFrame) -> DataFrame:
+    """Document blocks of some ids with their normal forms; no other block is normalised."""
+    return P.normed(P.doc_blocks(spark, d).join(ids.distinct(), "block_id", "left_semi"))
 
 
 NEAR = f"""{FQ}, ids AS MATERIALIZED (SELECT DISTINCT loc.id AS a, px.id AS b FROM loc JOIN px USING (tree, level, prefix)),
@@ -130,9 +137,10 @@ def pairs_type2(spark, d):
 
 def near_pairs(spark: SparkSession, d: str) -> DataFrame:
     """Type III pairs: representatives within the threshold, then their members."""
-    close = near(spark, d).where(F.round("cos", 6) >= P.TAU).select(F.col("a").alias("bt"), F.col("b").alias("rep_id"))
-    members = clones.representatives(P.normed(P.doc_blocks(spark, d)))[1]
-    return close.join(members, "rep_id").select((F.col("bt") / graphs.ID_BASE).cast("long").alias("ft"), "bt", F.col("fn_id").alias("fs"), F.col("block_id").alias("bs"))
+    close = materialize(near(spark, d).where(F.round("cos", 6) >= P.TAU).select(F.col("a").alias("bt"), F.col("b").alias("rep_id")))
+    forms = materialize(formed(spark, d, close.select(F.col("rep_id").alias("block_id"))).select(F.col("block_id").alias("rep_id"), "norm"))
+    members = small_side(P.normed(P.doc_blocks(spark, d)).select("fn_id", "block_id", "norm"), close.join(forms, "rep_id"), ["norm"], BROADCAST_ROWS)
+    return members.select((F.col("bt") / graphs.ID_BASE).cast("long").alias("ft"), "bt", F.col("fn_id").alias("fs"), F.col("block_id").alias("bs"))
 
 
 THREE = f"""{NEAR}, mem AS (SELECT fn_id, db.block_id, reps.block_id AS rep_id FROM (SELECT *, {NORM} AS norm FROM db) db JOIN reps USING (norm)),
