@@ -9,7 +9,8 @@ prefix of the key order, the document at the border cut to the words that are le
 The order is never sorted in one task: the words in ``CELLS`` cells of the key's range are summed, and the
 cell that holds a source's border is cut into cells again until it has few enough documents to sort.
 What reaches the driver is one row for each source, the border among them; whether a document is
-taken follows from its own key and its source's border, without a join back.
+taken follows from its own key and its source's border, without a join back. Sizes and keys are read off
+the texts once and kept, unless the mixed texts themselves are asked for.
 
 Null or empty texts have size 0 and take 0 words; a null source is a source of its own and comes last.
 Rows with a null id, and rows that share an id, are documents of their own, ordered by key, id and size;
@@ -96,11 +97,14 @@ def borders(sized: DataFrame, plan: DataFrame, open_: dict[int, int]) -> dict[in
     return {r["sid"]: tuple(r["b"]) for r in found.collect()}  # one row for each source
 
 
-def planned(docs: DataFrame, weight: Column | None, weights, share: float, epochs: int, seed: int) -> DataFrame:
-    """``docs`` with __size, __s (its source's size), __goal (its source's target) and __taken (words, repeats counted)."""
+def planned(docs: DataFrame, weight: Column | None, weights, share: float, epochs: int, seed: int, texts: bool = True) -> DataFrame:
+    """``docs`` with __size, __s (its source's size), __goal (its source's target) and __taken (words, repeats counted).
+
+    Without ``texts``, doc_id alone is left of the columns of ``docs``, and no text is read a second time.
+    """
     spark = docs.sparkSession
     rows = keyed(docs, weight, seed)
-    sized = materialize(rows.select("__source", "__size", "__id", "__key"))
+    sized = materialize(rows.select(*([] if texts else [F.col("doc_id").cast("long").alias("doc_id")]), "__source", "__size", "__id", "__key"))
     totals = sized.groupBy("__source").agg(F.sum("__size").alias("s")).collect()  # one row for each source
     totals.sort(key=lambda r: (r["__source"] is None, (r["__source"] or "").encode()))
     goals = targets([r["s"] for r in totals], [weights[i % len(weights)] for i in range(len(totals))], share * sum(r["s"] for r in totals), epochs)
@@ -113,7 +117,10 @@ def planned(docs: DataFrame, weight: Column | None, weights, share: float, epoch
             open_[i] = rest
     kind = "__source string, __sid int, __s long, __goal double, __whole int, __rest long"
     at = borders(sized, F.broadcast(spark.createDataFrame(plan, kind)), open_) if open_ else {}
-    discard(sized)
+    if texts:
+        discard(sized)
+    else:
+        rows = sized
     full = [(*p, *at.get(p[1], (None, None, None, None, None))) for p in plan]
     table = F.broadcast(spark.createDataFrame(full, kind + ", __bk double, __bi long, __bs long, __bn long, __bl long"))
     out = rows.join(table.withColumnRenamed("__source", "__of"), F.col("__source").eqNullSafe(F.col("__of")))
@@ -124,8 +131,8 @@ def planned(docs: DataFrame, weight: Column | None, weights, share: float, epoch
 
 def take(docs: DataFrame, weight: Column | None = None, weights=WEIGHTS, share: float = SHARE, epochs: int = EPOCHS, seed: int = 1) -> DataFrame:
     """Per row of ``docs``: doc_id, source, size, source_size, target, taken (words, repeats counted)."""
-    rows = planned(docs.select("doc_id", "source", "text") if weight is None else docs, weight, weights, share, epochs, seed)
-    return rows.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("__source").alias("source"), F.col("__size").alias("size"), F.col("__s").alias("source_size"), F.col("__goal").alias("target"), F.col("__taken").alias("taken"))
+    rows = planned(docs.select("doc_id", "source", "text") if weight is None else docs, weight, weights, share, epochs, seed, texts=False)
+    return rows.select("doc_id", F.col("__source").alias("source"), F.col("__size").alias("size"), F.col("__s").alias("source_size"), F.col("__goal").alias("target"), F.col("__taken").alias("taken"))
 
 
 def mix(docs: DataFrame, weight: Column | None = None, weights=WEIGHTS, share: float = SHARE, epochs: int = EPOCHS, seed: int = 1) -> DataFrame:

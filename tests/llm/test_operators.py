@@ -213,6 +213,13 @@ def test_mix(docs, none):
     assert mixing.take(none).count() == 0
 
 
+def test_mix_reads_the_quality_of_a_text_once(docs):
+    got = mixing.take(docs)
+    assert "regexp_count" not in got._jdf.queryExecution().optimizedPlan().toString()
+    every = mixing.planned(docs, None, mixing.WEIGHTS, mixing.SHARE, mixing.EPOCHS, 1)  # the way of the mixed texts
+    assert sorted(map(repr, got.select("doc_id", "size", "taken").collect())) == sorted(map(repr, every.selectExpr("doc_id", "__size AS size", "__taken AS taken").collect()))
+
+
 @pytest.mark.parametrize("few", [100000, 3])
 def test_mix_is_a_prefix_of_the_key_order(spark, monkeypatch, few):
     monkeypatch.setattr(mixing, "SORTED", few)  # at 3 the border cell is cut again and again
