@@ -449,6 +449,25 @@ def test_components(spark):
     assert got == {**{i: 1 for i in range(1, 41)}, 50: 50, 60: 50, 70: 50}
 
 
+@pytest.mark.parametrize("few", [0, 30, 1 << 20])
+def test_components_end_in_one_task_once_links_are_few(spark, monkeypatch, few):
+    from clonegraph.llm import components as module
+
+    rounds, large = [], module._large
+    monkeypatch.setattr(module, "FEW", few)
+    monkeypatch.setattr(module, "_large", lambda e: rounds.append(1) or large(e))
+    r = random.Random(8)
+    order = r.sample(range(-30, 30), 60)
+    links = list(zip(order, order[1:40])) + [(order[r.randrange(41, 60)], order[r.randrange(41, 60)]) for _ in range(15)]
+    least = {i: i for x in links for i in x if x[0] != x[1]}
+    for _ in links:
+        for a, b in links:
+            if a != b:
+                least[a] = least[b] = min(least[a], least[b])
+    got = {x["node"]: x["root"] for x in components(spark.createDataFrame(links, "a long, b long")).collect()}
+    assert got == least and bool(rounds) == (few < len(links))
+
+
 def test_bpe(docs, none):
     from clonegraph import _tokenizer_assets
     import tiktoken
