@@ -51,4 +51,5 @@ def test_bags_of_graphlets_against_all_triples(spark):
         want.update([(f, f"t:{s}"), (f, f"e:{s}:{out}"), (f, f"c:{s}:{''.join(sorted(tint[f, v] for v in t))}")])
     found = BL.mix_graph(g)
     assert {(x["fn_id"], x["feature"]): x["w"] for x in found.collect()} == want
-    assert "Generate" not in found._jdf.queryExecution().optimizedPlan().toString()
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Generate" not in plan and "MapInArrow" not in plan  # made once, whoever reads the bags
