@@ -25,7 +25,7 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .runtime import discard, materialize
+from .runtime import discard, materialize, small_table
 
 # The pattern of a word, source weights in turn, share of all words, most epochs.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -80,7 +80,7 @@ def borders(sized: DataFrame, plan: DataFrame, open_: dict[int, int]) -> dict[in
     at = {i: (0.0, 1.0, 0, SORTED + 1) for i in open_}  # range of v that holds the border, words before it, documents in it
     while True:
         table = [(i, lo, hi, before, rest, n > SORTED) for (i, (lo, hi, before, n)), rest in ((x, open_[x[0]]) for x in at.items())]
-        state = F.broadcast(spark.createDataFrame(table, "sid int, lo double, hi double, before long, rest long, wide boolean"))
+        state = F.broadcast(small_table(spark, table, "sid int, lo double, hi double, before long, rest long, wide boolean"))
         near = rows.join(state, "sid").where("v > lo and v <= hi")
         if not any(r[5] for r in table):
             break
@@ -116,13 +116,13 @@ def planned(docs: DataFrame, weight: Column | None, weights, share: float, epoch
         if 0 < rest < r["s"]:
             open_[i] = rest
     kind = "__source string, __sid int, __s long, __goal double, __whole int, __rest long"
-    at = borders(sized, F.broadcast(spark.createDataFrame(plan, kind)), open_) if open_ else {}
+    at = borders(sized, F.broadcast(small_table(spark, plan, kind)), open_) if open_ else {}
     if texts:
         discard(sized)
     else:
         rows = sized
     full = [(*p, *at.get(p[1], (None, None, None, None, None))) for p in plan]
-    table = F.broadcast(spark.createDataFrame(full, kind + ", __bk double, __bi long, __bs long, __bn long, __bl long"))
+    table = F.broadcast(small_table(spark, full, kind + ", __bk double, __bi long, __bs long, __bn long, __bl long"))
     out = rows.join(table.withColumnRenamed("__source", "__of"), F.col("__source").eqNullSafe(F.col("__of")))
     mine, edge = F.struct("__key", "__id", "__size"), F.struct(F.col("__bk").alias("__key"), F.col("__bi").alias("__id"), F.col("__bs").alias("__size"))
     part = F.when(F.col("__rest") <= 0, 0).when(F.col("__bk").isNull() | (mine < edge), F.col("__size")).when(mine == edge, F.floor(F.col("__bl") / F.col("__bn"))).otherwise(0)
