@@ -42,3 +42,28 @@ def test_counts_are_made_without_rows_for_pairs(spark):
     assert sets.count() == 300 and overlap.alike(sets, 0.4, truth.SLACK).count() == 300 * 299 // 2
     found = overlap.degrees(sets, 0.4, truth.SLACK)
     assert {x["n"] for x in found.collect()} == {299} and {x["c"] for x in truth.degrees(docs).collect()} == {299}
+
+
+def test_precision_counts_classes_and_no_pair_of_documents(spark, monkeypatch):
+    """Shared blocks and true clones of all documents, against all pairs of them; some are copies, some share one block only."""
+    from clonegraph.operators import clones, graphs
+    from clonegraph.queries import measures
+
+    r = random.Random(8)
+    lines = [" ".join(r.choices("abcdefgh", k=r.randrange(2, 7))) for _ in range(25)]
+    rows = ["\n".join(r.sample(lines, r.randrange(1, 5))) for _ in range(60)]
+    rows += rows[:10] * 4 + ["\n".join(reversed(x.split("\n"))) for x in rows[:10]] + [f"only here{i}" for i in range(5)] + [None, "", "...\n,"]
+    docs = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    sets = {i: set((t or "").replace(".", " ").replace(",", " ").split()) for i, t in enumerate(rows)}
+    blocks = {i: {" ".join(x.replace(".", " ").replace(",", " ").split()) for x in (t or "").split("\n") if x} for i, t in enumerate(rows)}
+    want = {}
+    for i in sets:
+        met = [j for j in sets if j != i and blocks[i] & blocks[j]]
+        if met:
+            good = [j for j in met if sets[i] and sets[j] and round(len(sets[i] & sets[j]) / len(sets[i] | sets[j]), 6) >= 0.4]
+            want[i] = (len(met), len(good))
+    for cell, codes in ((1 << 22, 1 << 16), (60, 4)):  # few codes: the other hashes are kept, shared or not
+        monkeypatch.setattr(overlap, "CELL", cell)
+        monkeypatch.setattr(overlap, "CODES", codes)
+        got = measures.hash_hits(clones.normal_form(graphs.from_documents(docs), "none"), truth.classes(docs))
+        assert {x["ft"]: (x["n"], x["good"]) for x in got.collect()} == want
